@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bin_pack, chat_format, common, language_id, secret_scan, shingle_join, token_count
+from . import bin_pack, chat_format, common, language_id, secret_scan, shingle_join, suffix_dedup, token_count
 
 
 def vocabulary(name: str) -> str:
@@ -21,6 +21,10 @@ def op3_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.find_secrets(common.table(spark, sf_dir, "documents"))
 
 
+def op4_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove_repeats(common.table(spark, sf_dir, "documents"))
+
+
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.contract(common.table(spark, sf_dir, "documents"))
 
@@ -41,6 +45,6 @@ def op10_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.digest(chat_format.with_probe(common.table(spark, sf_dir, "conversations")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_secret_scans, op5_language_id, op6_best_fit_packing, op7_ngram_jaccard_join, op9_token_counts, op10_chat_formatting)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_secret_scans, op4_suffix_array_dedup, op5_language_id, op6_best_fit_packing, op7_ngram_jaccard_join, op9_token_counts, op10_chat_formatting)}
 
 ORACLES: dict[str, str] = {"op10_chat_formatting": chat_format.ORACLE}
