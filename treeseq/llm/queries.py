@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bin_pack, chat_format, common, language_id, secret_scan, shingle_join, suffix_dedup, token_count
+from . import bin_pack, chat_format, common, decontaminate, language_id, license_scan, media_match, secret_scan, shingle_join, suffix_dedup, token_count
 
 
 def vocabulary(name: str) -> str:
@@ -17,6 +17,14 @@ def vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_matches(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "benchmark"))
+
+
+def op2_license_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.contract(common.table(spark, sf_dir, "documents"))
+
+
 def op3_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.find_secrets(common.table(spark, sf_dir, "documents"))
 
@@ -37,6 +45,12 @@ def op7_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shingle_join.join(common.table(spark, sf_dir, "documents"))
 
 
+def op8_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The tables hold no pictures; a vector of 64 is read as a grey raster of 8 x 8 and enlarged."""
+    images = common.table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("image_id"), F.col("embedding").alias("pixels"))
+    return media_match.match(images, 8).withColumnRenamed("image_id", "vec_id")
+
+
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_count.count_tokens(common.table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
 
@@ -45,6 +59,6 @@ def op10_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.digest(chat_format.with_probe(common.table(spark, sf_dir, "conversations")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_secret_scans, op4_suffix_array_dedup, op5_language_id, op6_best_fit_packing, op7_ngram_jaccard_join, op9_token_counts, op10_chat_formatting)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_benchmark_decontamination, op2_license_scans, op3_secret_scans, op4_suffix_array_dedup, op5_language_id, op6_best_fit_packing, op7_ngram_jaccard_join, op8_media_columns, op9_token_counts, op10_chat_formatting)}
 
 ORACLES: dict[str, str] = {"op10_chat_formatting": chat_format.ORACLE}
