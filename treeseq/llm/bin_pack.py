@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import re
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -27,40 +28,56 @@ from pyspark.sql import functions as F
 from . import common
 
 CAPACITY, END_ID = 4096, 1
-#: Distinct words that a worker remembers.
-REMEMBER = 600_000
-LETTERS = re.compile(r"[A-Za-zÀ-ÖØ-öø-ÿ]+\Z")
-MARKED = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,;:!?])\Z")
+#: Distinct words that a worker remembers, characters it looks at together.
+REMEMBER, SLICE = 600_000, 4_000_000
+#: A text without any of these (characters beyond Latin 1, contractions, the start of an added token) goes by its pieces: runs of
+#: Latin letters, and runs of anything else but white space. Other texts go to the library whole.
+FAR, CONTRACTION = re.compile(r"[^\t\n\r -~À-ÿ]"), re.compile(r"'[A-Za-zÀ-ÿ]")
+PIECE = re.compile(r"[a-zß-öø-ÿ]+|[^\sa-zß-öø-ÿ]+")
 
 
-class WordIds(dict):
-    """Ids, as little-endian 32-bit bytes, of a word between white space.
+def ordinary(text: str) -> bool:
+    return (text.isascii() and text.isprintable() or not FAR.search(text)) and "<|" not in text and not ("'" in text and CONTRACTION.search(text))
 
-    The tokenizer composes, lower-cases and splits at white space before anything else, and keeps letters apart from marks;
-    so the ids of a text are those of its words in a row, those of a Latin word are those of its lower-case form, and one mark
-    behind a word stands for itself. Added tokens are looked for inside a word by the library itself.
+
+class WordIds:
+    """Ids, as little-endian 32-bit bytes, of texts, put together from those of their pieces.
+
+    The tokenizer lower-cases, drops white space, and never joins a letter with anything else but in contractions; so the ids of
+    an ordinary text are those of its pieces in a row. Runs of letters not met before go to the library many at a time, each
+    as a word of its own, and what it says of each word is remembered, in a table of bounded size.
     """
 
     def __init__(self, path: str):
-        super().__init__()
         from .token_count import tokenizer_as_is
 
-        self.tok = tokenizer_as_is(path)
-
-    def __missing__(self, word: str) -> bytes:
-        if m := MARKED.match(word):
-            ids = self[m[1]] + self[m[2]]
-        elif LETTERS.match(word) and (low := word.lower()) != word:
-            ids = self[low]
-        else:
-            ids = np.array(self.tok.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
-        if len(self) < REMEMBER:
-            self[word] = ids
-        return ids
-
+        self.tok, self.known = tokenizer_as_is(path), {}
+
+    def whole(self, text: str) -> bytes:
+        return np.array(self.tok.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def _learn(self, pieces: set[str]) -> None:
+        if len(self.known) > REMEMBER:
+            self.known.clear()
+        words = []
+        for p in pieces.difference(self.known):
+            if p.isalpha():
+                words.append(p)
+            else:
+                self.known[p] = self.whole(p)
+        for at in range(0, len(words), 200):
+            part = words[at : at + 200]
+            found = self.tok.encode(" ".join(part), add_special_tokens=False)
+            ids = np.array(found.ids, "<u4").tobytes()
+            ends = (4 * np.searchsorted(np.array(found.word_ids), np.arange(1, len(part) + 1))).tolist()
+            self.known.update((w, ids[a:b]) for w, a, b in zip(part, [0, *ends[:-1]], ends, strict=True))
+
+    def __call__(self, texts: list[str | None]) -> list[bytes]:
+        pieces = [PIECE.findall(t.lower()) if t and ordinary(t) else None for t in texts]
+        self._learn(set(chain.from_iterable(p for p in pieces if p)))
+        get = self.known.__getitem__
+        return [(self.whole(t) if t else b"") if p is None else b"".join(map(get, p)) for t, p in zip(texts, pieces, strict=True)]
 
-#: White space beyond the plain kinds, and what may begin an added token with white space: such a text goes to the library whole.
-OTHER_SPACE = re.compile(r"[\x1c-\x1f\x85\xa0  -     　]|<\|[^|\s]*\s")
 
 PIECES = pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64())])
 
@@ -71,18 +88,17 @@ def tokenise(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int =
     tail = np.array([end_id], "<u4").tobytes()
 
     def work(batches):
-        words = WordIds(path)
+        encode = WordIds(path)
         for b in batches:
-            rows = []
-            for doc, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                if text and OTHER_SPACE.search(text):
-                    ids = np.array(words.tok.encode(text, add_special_tokens=False).ids, "<u4").tobytes() + tail
-                else:
-                    ids = b"".join(map(words.__getitem__, (text or "").split())) + tail
-                for no, at in enumerate(range(0, len(ids), 4 * capacity)):
-                    part = ids[at : at + 4 * capacity]
-                    rows.append((doc, no, at // 4, len(part) // 4, zlib.crc32(part)))
-            yield common.batch(PIECES, *(zip(*rows, strict=True) if rows else [[]] * len(PIECES)))
+            docs_, texts = b.column(0).to_pylist(), b.column(1).to_pylist()
+            for i, j in common.slices(texts, SLICE):
+                rows = []
+                for doc, ids in zip(docs_[i:j], encode(texts[i:j]), strict=True):
+                    ids += tail
+                    for no, at in enumerate(range(0, len(ids), 4 * capacity)):
+                        part = ids[at : at + 4 * capacity]
+                        rows.append((doc, no, at // 4, len(part) // 4, zlib.crc32(part)))
+                yield common.batch(PIECES, *(zip(*rows, strict=True) if rows else [[]] * len(PIECES)))
 
     return docs.select("doc_id", "text").mapInArrow(work, "doc_id long, piece int, start long, length long, ids_crc32 long")
 
