@@ -9,6 +9,8 @@ from . import rangejoin
 
 AXES = ("child", "descendant", "descendant-or-self", "parent", "ancestor", "ancestor-or-self", "following", "preceding", "following-sibling", "preceding-sibling", "self", "attribute", "namespace")
 REVERSE = {"child": "parent", "descendant": "ancestor", "descendant-or-self": "ancestor-or-self", "parent": "child", "ancestor": "descendant", "ancestor-or-self": "descendant-or-self", "self": "self"}
+#: Subtrees up to this size are joined rank by rank.
+ENUMERATED = 64
 #: What a context brings to a join.
 CONTEXT = ("frag", "pre", "size", "level", "parent")
 
@@ -88,6 +90,11 @@ def join(contexts: DataFrame, nodes: DataFrame, axis: str, single: bool = False,
         v = v.withColumns({"_lo": F.col("pre") + lo, "_hi": F.col("pre") + F.col("size"), "c_frag": F.col("frag")})
         points, spans, point = c, v, "c_pre"
     key = ["frag"] if down else ["c_frag"]
+    if how == "dyadic" and down:
+        # small subtrees: their ranks one by one, an equi-join with as many rows as the answer; blocks for the others
+        low = c.where(F.col("c_size") <= ENUMERATED).withColumn("pre", F.explode(F.when(F.col("_lo") <= F.col("_hi"), F.sequence("_lo", "_hi")))).drop("frag")
+        high = rangejoin.within(v, c.where(F.col("c_size") > ENUMERATED), "pre", "_lo", "_hi", key)
+        return low.join(v, "pre").select(*high.columns).unionAll(high).drop("_lo", "_hi")
     if how == "frag":
         out = rangejoin.banded(points, spans, point, "_lo", "_hi", key)
     elif how == "broadcast" and down:

@@ -195,7 +195,7 @@ def _path(c, start, steps):
     q, live = compile_expr(start, c)
     c = replace(c, live=live)
     plain: list[tuple[str, str]] = []
-    small = c.top and start.form in ("call", "var")
+    small = c.top and c.live.single and start.form == "call" and start.args[0] == "doc"  # one root
     for s in steps:
         if not s.predicates:
             plain.append((s.axis, s.test))
