@@ -16,13 +16,11 @@
 The order only decides what is compared, never what is linked, so a full sketch costs time, not links.
 
 Defined results: null or empty text (or none with a word): empty set, component is the document itself; repeated rows and
-equal texts are one component; an empty table gives no rows; other columns are ignored.
+equal texts are one component; a row without doc_id gives none; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -36,36 +34,62 @@ from .components import label_components
 WORDS, THRESHOLD = 5, (75, 100)
 #: Distinct sets a group, leaders a set is held against when it looks for a group, copies of a hash in a batch that make it hot.
 GROUP, LEADERS, HOT = 64, 24, 24
-#: Cells of the sketch (one byte each, logarithm of the count), distinct words that a worker remembers.
-SKETCH_BITS, REMEMBER = 23, 500_000
+#: Cells of the sketch (one byte each, logarithm of the count).
+SKETCH_BITS = 24
 P = np.uint64(0x9E3779B97F4A7C15)
 
 
-class WordHash(dict):
-    def __missing__(self, word: bytes) -> int:
-        h = xxhash.xxh3_64_intdigest(word)
-        if len(self) < REMEMBER:
-            self[word] = h
-        return h
-
-
-def words_of(text: str | None) -> list[bytes]:
-    """bytes.lower() changes A-Z only, bytes.split() splits at space and 9 to 13 only: as the contract has it."""
-    return text.encode("utf-8", "surrogatepass").lower().split() if text else []
-
-
-def shingles(words: list[bytes], memo: WordHash, size: int = WORDS) -> np.ndarray:
-    """Sorted distinct hashes."""
-    if not words:
-        return np.zeros(0, np.uint64)
-    w = np.fromiter(map(memo.__getitem__, words), np.uint64, len(words))
-    k = min(size, len(w))
-    n = len(w) - k + 1
-    h = w[:n].copy()
-    for j in range(1, k):
-        h *= P
-        h += common.mix(w[j : j + n]) if j == 1 else w[j : j + n] ^ (w[j : j + n] >> np.uint64(29))
-    return np.unique(common.mix(h + np.uint64(k)))
+#: A random word for each byte, powers for its place in a word (longer words go on with the same ones, times a step).
+_rng = np.random.default_rng(11)
+BYTE = _rng.integers(1, 2**63, 256, dtype=np.uint64) | np.uint64(1)
+with np.errstate(over="ignore"):
+    POWER = np.cumprod(np.full(4096, P, np.uint64))
+BLANK = np.isin(np.arange(256), [32, *range(9, 14)])
+
+
+def lowered(text: str | None) -> bytes:
+    """bytes.lower() changes A-Z only, as the contract has it."""
+    return text.encode("utf-8", "surrogatepass").lower() if text else b""
+
+
+def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the words of all texts, and where each text's words begin (and the last one's end)."""
+    flat = np.frombuffer(b" ".join([b"", *texts, b""]), np.uint8)
+    blank = BLANK[flat]
+    starts = np.flatnonzero(blank[:-1] & ~blank[1:]) + 1
+    size = np.array([len(t) + 1 for t in texts], np.int64)
+    bounds = np.searchsorted(starts, np.cumsum(np.r_[1, size])) if len(texts) else np.zeros(1, np.int64)
+    if not len(starts):
+        return np.zeros(0, np.uint64), bounds
+    place = np.arange(len(flat)) - np.repeat(np.r_[0, starts], np.diff(np.r_[0, starts, len(flat)]))
+    value = BYTE[flat] * (POWER[place & 4095] + (place >> 12).astype(np.uint64))
+    value[blank] = 0
+    return common.mix(np.add.reduceat(value, starts)), bounds
+
+
+def shingles(texts: list[bytes], size: int = WORDS) -> list[np.ndarray]:
+    """Sorted distinct hashes of each text's shingles."""
+    w, bounds = word_hashes(texts)
+    n, out = len(w), []
+    if n >= size:
+        full = w[: n - size + 1].copy()
+        for j in range(1, size):
+            full *= P
+            full += w[j : n - size + 1 + j]
+        full = common.mix(full + np.uint64(size))
+    for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+        if b - a >= size:
+            s = np.sort(full[a : b - size + 1])
+            out.append(s[np.r_[True, s[1:] != s[:-1]]])
+        elif b > a:
+            h = w[a : a + 1].copy()
+            for j in range(a + 1, b):
+                h *= P
+                h += w[j]
+            out.append(common.mix(h + np.uint64(b - a)))
+        else:
+            out.append(np.zeros(0, np.uint64))
+    return out
 
 
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
@@ -96,12 +120,17 @@ def signed(x) -> int:
     return int(np.uint64(x).astype(np.int64))
 
 
-def pack_words(sets: list[list[bytes]]) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(b"\n".join(b" ".join(s) for s in sets))
+def pack_texts(texts: list[bytes]) -> bytes:
+    """Lengths, then the texts."""
+    head = np.array([len(texts), *map(len, texts)], "<u4").tobytes()
+    return zstandard.ZstdCompressor(level=1).compress(head + b"".join(texts))
 
 
-def unpack_words(data: bytes) -> list[list[bytes]]:
-    return [x.split() for x in zstandard.ZstdDecompressor().decompress(data, max_output_size=2**31 - 1).split(b"\n")]
+def unpack_texts(data: bytes) -> list[bytes]:
+    raw = zstandard.ZstdDecompressor().decompress(data)
+    n = int(np.frombuffer(raw, "<u4", 1)[0])
+    ends = 4 * (n + 1) + np.cumsum(np.frombuffer(raw, "<u4", n, 4).astype(np.int64))
+    return [raw[a:b] for a, b in zip([4 * (n + 1), *ends[:-1].tolist()], ends.tolist(), strict=True)]
 
 
 HASHED = pa.schema([("key", pa.int64()), ("doc_id", pa.int64()), ("n", pa.int64()), ("fp", pa.binary()), ("words", pa.binary()), ("cell", pa.int32()), ("sketch", pa.binary())])
@@ -110,52 +139,61 @@ HASHED_DDL = "key long, doc_id long, n long, fp binary, words binary, cell int,
 STRIP = 1 << 16
 
 
+def sparse(cells: np.ndarray, counts: np.ndarray) -> bytes:
+    """Sorted cells of one strip, as gaps in two planes of bytes, and their counts."""
+    gaps = np.diff(np.r_[0, cells.astype(np.int64) & (STRIP - 1)]).astype("<u2").view(np.uint8)
+    return zstandard.ZstdCompressor(level=1).compress(gaps[::2].tobytes() + gaps[1::2].tobytes() + counts.astype("<u4").tobytes())
+
+
+def dense(data: bytes) -> np.ndarray:
+    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(data), np.uint8)
+    n = len(raw) // 6
+    out = np.zeros(STRIP, np.uint64)
+    out[np.cumsum(raw[:n].astype(np.int64) | raw[n : 2 * n].astype(np.int64) << 8)] = raw[2 * n :].view("<u4")
+    return out
+
+
 def hashed(docs: DataFrame, size: int, bits: int) -> DataFrame:
     """A row a document, and rows of a partition's part of the sketch (doc_id null)."""
 
     def work(batches):
-        memo = WordHash()
-        pending, held = [], 0
+        pending, held, z = [], 0, zstandard.ZstdCompressor(level=1)
         for b in batches:
             texts, ids = b.column(1).to_pylist(), b.column(0).to_pylist()
-            for i, j in common.slices(texts, 4_000_000):
+            for i, j in common.slices(texts, 2_000_000):
                 rows, seen, times = [], {}, {}
-                for doc, text in zip(ids[i:j], texts[i:j], strict=True):
-                    words = words_of(text)
-                    s = shingles(words, memo, size)
+                low = [lowered(t) for t in texts[i:j]]
+                for doc, text, s in zip(ids[i:j], low, shingles(low, size), strict=True):
                     if not len(s):
                         rows.append((0, doc, 0, b"", None, None, None))
                         continue
-                    fp = xxhash.xxh3_128_digest(s.tobytes())
+                    fp = xxhash.xxh3_128_digest(s)
                     if fp not in seen:
                         least = int(s[0])
                         times[least] = times.get(least, 0) + 1
-                        # a hash that is hot here is dealt to as many buckets as HOT goes into its copies, by fingerprint
+                        # a hash that is hot here is dealt to many buckets, by fingerprint
                         salt = int.from_bytes(fp[:4], "big") % 64 if times[least] > HOT else 0
-                        seen[fp] = signed(np.uint64(least) ^ np.uint64(salt * 0x9E3779B97F4A7C15 & (2**64 - 1)))
-                        rows.append((seen[fp], doc, len(s), fp, pack_words([words]), None, None))
-                        cells = (s >> np.uint64(64 - bits)).astype(np.uint32)
-                        pending.append(cells)
-                        held += len(cells)
+                        seen[fp] = signed(least ^ (salt * int(P) & (2**64 - 1)))
+                        rows.append((seen[fp], doc, len(s), fp, z.compress(text), None, None))
+                        pending.append((s >> np.uint64(64 - bits)).astype(np.uint32))
+                        held += len(s)
                     else:
                         rows.append((seen[fp], doc, len(s), fp, None, None, None))
                 yield common.batch(HASHED, *(zip(*rows, strict=True) if rows else [[]] * len(HASHED)))
                 if held >= 6_000_000:
-                    yield from strips(pending)
+                    yield strips(pending)
                     pending, held = [], 0
-        yield from strips(pending)
+        if pending:
+            yield strips(pending)
 
     def strips(pending):
-        if not pending:
-            return
-        counts = np.bincount(np.concatenate(pending), minlength=1 << bits).astype(np.uint16 if len(pending) < 65_536 else np.uint32)
-        z = zstandard.ZstdCompressor(level=1)
-        width = min(STRIP, 1 << bits)
-        rows = [(at // width, z.compress(counts[at : at + width].astype("<u4").tobytes())) for at in range(0, 1 << bits, width) if counts[at : at + width].any()]
-        k = len(rows)
-        none = [None] * k
-        if k:
-            yield common.batch(HASHED, none, none, none, none, none, [r[0] for r in rows], [r[1] for r in rows])
+        cells = np.sort(np.concatenate(pending))
+        first = np.flatnonzero(np.r_[True, cells[1:] != cells[:-1]])
+        cells, counts = cells[first], np.diff(np.r_[first, len(cells)])
+        cuts = np.searchsorted(cells >> np.uint32(16), np.arange((1 << max(0, bits - 16)) + 1))
+        rows = [(k, sparse(cells[a:b], counts[a:b])) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if b > a]
+        none = [None] * len(rows)
+        return common.batch(HASHED, none, none, none, none, none, *zip(*rows, strict=True))
 
     return docs.select("doc_id", "text").mapInArrow(work, HASHED_DDL)
 
@@ -168,8 +206,8 @@ def sketch_of(table: DataFrame, bits: int) -> np.ndarray:
         totals: dict[int, np.ndarray] = {}
         for b in batches:
             for cell, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                part = np.frombuffer(zstandard.ZstdDecompressor().decompress(data), "<u8" if b.num_columns == 3 else "<u4")
-                totals[cell] = totals[cell] + part if cell in totals else part.astype(np.uint64)
+                part = dense(data) if b.num_columns == 2 else np.frombuffer(zstandard.ZstdDecompressor().decompress(data), "<u8")
+                totals[cell] = totals[cell] + part if cell in totals else part
         for cell, total in totals.items():
             data = zstandard.ZstdCompressor(level=1).compress(total.astype("<u8").tobytes())
             logs = np.minimum(255, np.ceil(8 * np.log2(np.maximum(total, 1)))).astype(np.uint8).tobytes()
@@ -181,7 +219,7 @@ def sketch_of(table: DataFrame, bits: int) -> np.ndarray:
     some = rows.repartition(F.col("cell"), F.floor(F.spark_partition_id() / 128)).mapInArrow(add, ddl)
     out = np.zeros(1 << bits, np.uint8)
     for r in some.repartition("cell").mapInArrow(add, ddl).select("cell", "logs").toLocalIterator():
-        out[r.cell * width : (r.cell + 1) * width] = np.frombuffer(r.logs, np.uint8)
+        out[r.cell * width : (r.cell + 1) * width] = np.frombuffer(r.logs, np.uint8)[:width]
     return out
 
 
@@ -215,10 +253,10 @@ def grouped(table: DataFrame, size: int) -> DataFrame:
     """Membership rows (gid, doc_id, n), group rows (gid, part, sets, least, second), link rows (a, b) between groups."""
 
     def work(batches):
-        memo = WordHash()
         docs: dict[bytes, list[int]] = {}
         first: dict[int, dict[bytes, tuple[int, bytes]]] = {}
         rows: list[tuple] = []
+        d = zstandard.ZstdDecompressor()
         for b in batches:
             for key, doc, n, fp, words in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
                 if n == 0:
@@ -229,8 +267,8 @@ def grouped(table: DataFrame, size: int) -> DataFrame:
                         first.setdefault(key, {}).setdefault(fp, (n, words))
         for key in sorted(first):
             fps = sorted(first[key], key=lambda fp: (first[key][fp][0], fp))
-            texts = [unpack_words(first[key][fp][1])[0] for fp in fps]
-            sets = [shingles(t, memo, size) for t in texts]
+            texts = [d.decompress(first[key][fp][1]) for fp in fps]
+            sets = shingles(texts, size)
             owners = [sorted(docs[fp + key.to_bytes(8, "big", signed=True)]) for fp in fps]
             groups, links = cluster(sets, GROUP)
             gids = [min(owners[i][0] for i in g) for g in groups]
@@ -240,7 +278,7 @@ def grouped(table: DataFrame, size: int) -> DataFrame:
             for g, members in enumerate(groups):
                 rows += [(gids[g], None, doc, len(sets[i]), None, None, None, None, None) for i in members for doc in owners[i]]
                 lead = sets[members[0]]
-                rows.append((gids[g], gids[part[g]], None, None, pack_words([texts[i] for i in members]), signed(lead[0]), second_least(lead), None, None))
+                rows.append((gids[g], gids[part[g]], None, None, pack_texts([texts[i] for i in members]), signed(lead[0]), second_least(lead), None, None))
             rows += [(None, None, None, None, None, None, None, gids[a], gids[b]) for a, b in links]
             if len(rows) > 5000:
                 yield common.batch(GROUPED, *zip(*rows, strict=True))
@@ -258,13 +296,13 @@ def leader_links(groups: DataFrame, key: str, size: int) -> DataFrame:
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
     def work(batches):
-        memo, by_key = WordHash(), {}
+        by_key: dict[int, list] = {}
         for b in batches:
             for key, gid, data in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
                 by_key.setdefault(key, []).append((gid, data))
         for members in by_key.values():
             members.sort()
-            sets = [shingles(unpack_words(d)[0], memo, size) for _, d in members]
+            sets = shingles([unpack_texts(d)[0] for _, d in members], size)
             groups_, links = cluster(sets, len(sets))
             pairs = [(g[0], i) for g in groups_ for i in g[1:]] + [(groups_[a][0], groups_[b][0]) for a, b in links]
             if pairs:
@@ -274,27 +312,33 @@ def leader_links(groups: DataFrame, key: str, size: int) -> DataFrame:
 
 
 def prefix(s: np.ndarray, logs: np.ndarray, bits: int) -> np.ndarray:
-    """The first shingles of a set in the common order, as many as a linked set must meet."""
-    k = len(s) - least_overlap(len(s)) + 1
-    if k >= len(s):
-        return s
-    rank = logs[(s >> np.uint64(64 - bits)).astype(np.int64)].astype(np.uint64) << np.uint64(56) | s >> np.uint64(8)
-    return s[np.argpartition(rank, k - 1)[:k]] if len(np.unique(rank)) == len(rank) else s[np.lexsort((s, rank))[:k]]
+    """The first shingles of a set in the common order (count, then hash), as many as a linked set must meet."""
+    return s[np.argsort(logs[(s >> np.uint64(64 - bits)).astype(np.int64)], kind="stable")[: len(s) - least_overlap(len(s)) + 1]]
 
 
 def matrix(groups: DataFrame, logs, bits: int, size: int) -> DataFrame:
-    """(token, gid, part, least and greatest size): the cells that can matter."""
-    schema = pa.schema([("token", pa.int64()), ("gid", pa.int64()), ("part", pa.int64()), ("lo", pa.int32()), ("hi", pa.int32())])
+    """(token, gid, part, least and greatest size, rest): the cells that can matter.
+
+    rest: the most shingles that a member has from this one on, in the common order.
+    """
+    schema = pa.schema([("token", pa.int64()), ("gid", pa.int64()), ("part", pa.int64()), ("lo", pa.int32()), ("hi", pa.int32()), ("rest", pa.int32())])
 
     def work(batches):
-        memo, table = WordHash(), logs.value
+        table = logs.value
         for b in batches:
             out, count = [], 0
             for gid, part, data in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
-                sets = [shingles(w, memo, size) for w in unpack_words(data)]
-                tokens = np.unique(np.concatenate([prefix(s, table, bits) for s in sets])).view(np.int64)
+                sets = shingles(unpack_texts(data), size)
+                heads = [prefix(s, table, bits) for s in sets]
+                tokens = np.concatenate(heads)
+                rest = np.concatenate([len(s) - np.arange(len(h), dtype=np.int32) for s, h in zip(sets, heads, strict=True)]).astype(np.int32)
+                if len(sets) > 1:
+                    order = np.argsort(tokens, kind="stable")
+                    tokens, rest = tokens[order], rest[order]
+                    first = np.flatnonzero(np.r_[True, tokens[1:] != tokens[:-1]])
+                    tokens, rest = tokens[first], np.maximum.reduceat(rest, first)
                 sizes = [len(s) for s in sets]
-                out.append((tokens, gid, part, min(sizes), max(sizes)))
+                out.append((tokens.view(np.int64), gid, part, min(sizes), max(sizes), rest))
                 count += len(tokens)
                 if count > 200_000:
                     yield flat(out)
@@ -304,37 +348,40 @@ def matrix(groups: DataFrame, logs, bits: int, size: int) -> DataFrame:
 
     def flat(out):
         n = [len(x[0]) for x in out]
-        return common.batch(schema, np.concatenate([x[0] for x in out]), *(np.repeat(np.array([x[i] for x in out], np.int64), n) for i in range(1, 3)), *(np.repeat(np.array([x[i] for x in out], np.int32), n) for i in range(3, 5)))
+        return common.batch(schema, np.concatenate([x[0] for x in out]), *(np.repeat(np.array([x[i] for x in out], t), n) for i, t in ((1, np.int64), (2, np.int64), (3, np.int32), (4, np.int32))), np.concatenate([x[5] for x in out]))
 
-    return groups.select("gid", "part", "sets").mapInArrow(work, "token long, gid long, part long, lo int, hi int")
+    return groups.select("gid", "part", "sets").mapInArrow(work, "token long, gid long, part long, lo int, hi int, rest int")
 
 
 def candidates(cells: DataFrame, t=THRESHOLD) -> DataFrame:
-    """Pairs of groups of different parts that share a cell and have fitting sizes."""
+    """Pairs of groups of different parts that share a cell, have fitting sizes, and enough left from that cell on.
+
+    Two linked sets pass the last test at the first shingle they share: all their common ones lie behind it.
+    """
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
     def work(batches):
-        cols = [[] for _ in range(5)]
+        cols = [[] for _ in range(6)]
         for b in batches:
-            for i in range(5):
+            for i in range(6):
                 cols[i].append(b.column(i).to_numpy())
         if not cols[0]:
             return
-        token, gid, part, lo, hi = (np.concatenate(c) for c in cols)
+        token, gid, part, lo, hi, rest = (np.concatenate(c) for c in cols)
+        lo, hi, rest = (x.astype(np.int64) for x in (lo, hi, rest))
         order = np.argsort(token, kind="stable")
         token = token[order]
         first = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
         last = np.r_[first[1:], len(token)]
+        shared = last - first > 1
         seen, held = [], 0
-        for i, j in zip(first, last, strict=True):
-            if j - i < 2:
-                continue
+        for i, j in zip(first[shared], last[shared], strict=True):
             at = order[i:j]
             if (part[at] == part[at[0]]).all():
                 continue
             for x in range(len(at) - 1):
                 y, u = at[x + 1 :], at[x]
-                fit = (part[y] != part[u]) & (t[1] * hi[u] >= t[0] * lo[y]) & (t[1] * hi[y] >= t[0] * lo[u])
+                fit = (part[y] != part[u]) & (t[1] * hi[u] >= t[0] * lo[y]) & (t[1] * hi[y] >= t[0] * lo[u]) & ((t[0] + t[1]) * np.minimum(rest[y], rest[u]) >= t[0] * (lo[y] + lo[u]))
                 if fit.any():
                     g = gid[y[fit]]
                     seen.append(np.stack([np.minimum(g, gid[u]), np.maximum(g, gid[u])], 1))
@@ -359,13 +406,13 @@ def opened(pairs: DataFrame, groups: DataFrame, size: int) -> DataFrame:
         return [s for s in members if overlap(s, union) >= least_overlap(len(s))]
 
     def work(batches):
-        memo, recent = WordHash(), {}
+        recent: dict = {}
 
         def load(gid, data):
             if gid not in recent:
                 if len(recent) > 64:
                     recent.pop(next(iter(recent)))
-                members = [shingles(w, memo, size) for w in unpack_words(data)]
+                members = shingles(unpack_texts(data), size)
                 recent[gid] = members, np.unique(np.concatenate(members)) if len(members) > 1 else members[0]
             return recent[gid]
 
@@ -382,7 +429,7 @@ def opened(pairs: DataFrame, groups: DataFrame, size: int) -> DataFrame:
 
 
 def join(docs: DataFrame, size: int = WORDS, bits: int = SKETCH_BITS) -> DataFrame:
-    """doc_id, n_shingles, component_id (smallest linked doc_id), n_links: groups that its group has a checked link with."""
+    """doc_id, n_shingles, component_id (smallest linked doc_id)."""
     spark = common.ship(docs.sparkSession)
     table = common.cut(hashed(docs, size, bits))
     logs = spark.sparkContext.broadcast(sketch_of(table, bits))
@@ -393,8 +440,15 @@ def join(docs: DataFrame, size: int = WORDS, bits: int = SKETCH_BITS) -> DataFra
     links = common.cut(links)
     parts = label_components(links)
     named = groups.withColumn("part", F.col("gid")).join(parts.withColumnRenamed("node", "gid"), "gid", "left").withColumn("part", F.coalesce("label", "gid")).drop("label")
-    pairs = candidates(matrix(named, logs, bits, size))
-    more = common.cut(opened(common.cut(pairs), groups, size))
+    pairs = common.cut(candidates(matrix(named, logs, bits, size)))
+    logs.destroy()  # the pairs are written; driver and executors need not hold the sketch any longer
+    # first one or two candidates of each group: in a family of near copies they join most, and the rest fall away unseen
+    few = pairs.groupBy("a").agg(F.min("b").alias("b")).unionAll(pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")).distinct()
+    links = common.cut(links.unionAll(opened(few, groups, size)))
+    labels = label_components(links)
+    name = lambda c: labels.withColumnsRenamed({"node": c, "label": f"{c}_part"})
+    left = pairs.join(name("a"), "a", "left").join(name("b"), "b", "left").where("coalesce(a_part, a) <> coalesce(b_part, b)").select("a", "b")
+    more = opened(left.join(few, ["a", "b"], "left_anti"), groups, size)
     labels = label_components(links.unionAll(more))
     member = made.where(F.col("doc_id").isNotNull()).select("doc_id", "n", "gid")
     return member.join(labels.withColumnRenamed("node", "gid"), "gid", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("label", "gid").alias("component_id"))
