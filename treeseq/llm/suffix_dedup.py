@@ -16,7 +16,7 @@ window's start to the last one's end. Runs tile the windows of a text, some 190
 5. Runs take their verdicts back to the documents, which drop the covered bytes.
 
 Defined results: null text is an empty one; texts shorter than SPAN lose nothing; repeated rows are documents of their own, so
-their texts go from all of them; an empty table gives no rows; other columns are ignored.
+their texts go from all of them; null doc_ids are documents too; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -33,7 +33,9 @@ from . import common
 
 SPAN, GRAM = 400, 24
 #: Distinct runs in a shard before it is split; bytes sorted at once.
-SHARD, SORTED = 1000, 1_500_000
+SHARD, SORTED = 1000, 700_000
+#: Stands for a null doc_id in joins.
+NO_ID = -(2**63)
 
 
 def words(data: np.ndarray) -> np.ndarray:
@@ -114,24 +116,22 @@ def suffix_array(w: np.ndarray, left: np.ndarray) -> np.ndarray:
     left: bytes from a place to its run's end; what lies behind an end ranks lowest. Equal suffixes stay in the order of
     their places, which the recurrence below needs.
     """
-    n = len(w)
-    masked = w.copy()
-    short = np.flatnonzero(left < 8)
+    n, h = len(w), 5
+    masked = w & np.uint64((1 << 40) - 1)
+    short = np.flatnonzero(left < h)
     masked[short] &= (np.uint64(1) << (left[short].astype(np.uint64) * np.uint64(8))) - np.uint64(1)
-    masked = masked.byteswap()  # so that the first byte weighs most
-    sa = np.argsort(masked, kind="stable")
+    sa = order_of((masked.byteswap() >> np.uint64(24)).astype(np.int64), 40)  # swapped, so that the first byte weighs most
     head = np.r_[True, masked[sa][1:] != masked[sa][:-1]]
     start = np.flatnonzero(head)
     rank = np.empty(n, np.int64)
     rank[sa] = np.repeat(start, np.diff(np.r_[start, n]))
     size = np.diff(np.r_[start, n])
     slots = np.flatnonzero(np.repeat(size > 1, size))
-    h = 8
     while len(slots):
         at = sa[slots]
         ahead = at + h
         follow = np.where(left[at] > h, rank[np.minimum(ahead, n - 1)] + 1, 0)
-        order = np.argsort(rank[at] * (n + 1) + follow, kind="stable")
+        order = order_of(rank[at] * (n + 1) + follow, 2 * int(n + 1).bit_length())
         at, follow = at[order], follow[order]
         own = rank[at]
         new = np.r_[True, (own[1:] != own[:-1]) | (follow[1:] != follow[:-1])]
@@ -145,6 +145,14 @@ def suffix_array(w: np.ndarray, left: np.ndarray) -> np.ndarray:
     return sa
 
 
+def order_of(key: np.ndarray, bits: int) -> np.ndarray:
+    """Stable order of keys under 2^bits: places ride in the low bits of one plain sort, where there is room."""
+    room = max(1, int(len(key) - 1).bit_length()) if len(key) else 1
+    if bits + room > 63:
+        return np.argsort(key, kind="stable")
+    return np.sort(key << room | np.arange(len(key))) & ((1 << room) - 1)
+
+
 def common_prefixes(sa: np.ndarray, w: np.ndarray, left: np.ndarray, starts: np.ndarray, windows: np.ndarray, span: int) -> np.ndarray:
     """Kasai: bytes, up to span, that each window start shares with its predecessor in the array; -1 elsewhere.
 
@@ -313,7 +321,7 @@ def remove_repeats(docs: DataFrame, span: int = SPAN, keep_text: bool = False) -
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256; with keep_text also the bytes that stay."""
     common.ship(docs.sparkSession)
     # equal doc_ids are rows of their own: a row is named by its doc_id, and repeated ones also by a hash of the text
-    docs = docs.select("doc_id", F.xxhash64("text").alias("row"), "text")
+    docs = docs.select(F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), F.xxhash64("text").alias("row"), "text")
     runs = common.cut(run_table(docs, span))
     kinds = runs.groupBy("key", "fp").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "row", "at", "windows")).alias("one"), F.max("inner").alias("inner"))
     kinds = common.cut(kinds)
@@ -352,7 +360,7 @@ def remove_repeats(docs: DataFrame, span: int = SPAN, keep_text: bool = False) -
                 raw = _bytes(text)
                 gone = covered(len(raw), found_ or [], span)
                 kept = np.frombuffer(raw, np.uint8)[~gone].tobytes()
-                rows.append((doc, len(raw), int(gone.sum()), int((np.diff(np.r_[0, gone.astype(np.int8)]) == 1).sum()), hashlib.sha256(kept).hexdigest(), kept)[: len(schema)])
+                rows.append((None if doc == NO_ID else doc, len(raw), int(gone.sum()), int((np.diff(np.r_[0, gone.astype(np.int8)]) == 1).sum()), hashlib.sha256(kept).hexdigest(), kept)[: len(schema)])
             yield common.batch(schema, *(zip(*rows, strict=True) if rows else [[]] * len(schema)))
 
     ddl = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text
