@@ -77,6 +77,7 @@ def test_join_matches_brute_force(spark, seed):
 def test_full_sketch_and_small_groups_lose_nothing(spark, monkeypatch):
     monkeypatch.setattr(shingle_join, "GROUP", 3)
     monkeypatch.setattr(shingle_join, "HOT", 1)
+    monkeypatch.setattr(shingle_join.candidates, "__defaults__", (2, *shingle_join.candidates.__defaults__[1:]))
     compare(spark, made_up(3, 250), bits=4)
 
 

@@ -8,7 +8,8 @@
 3. `matrix`: a row for each shingle and group. Order all shingles by (sketch count, hash): two linked sets share one among the
    first n - ceil(t n) + 1 of each, so only these are stored, the union over a group's members. Common passages come last in
    that order and hardly enter.
-4. `open`: groups of different parts that share a cell are candidates. A member is looked at only if its overlap with the
+4. `open`: groups of different parts that share a cell are candidates; along a long cell first neighbours, then, between the
+   parts that are left, all. A member is looked at only if its overlap with the
    other group's token union reaches t times its size (two linked sets overlap that much); members that pass on both sides are
    compared, until a link is found. One link joins two parts, more change nothing.
 5. Components by smallest label over the links between groups.
@@ -36,6 +37,8 @@ WORDS, THRESHOLD = 5, (75, 100)
 GROUP, LEADERS, HOT = 64, 24, 24
 #: Cells of the sketch (one byte each, logarithm of the count).
 SKETCH_BITS = 24
+#: Groups that share a cell, beyond which they are first joined along it.
+LONG = 24
 P = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -353,12 +356,16 @@ def matrix(groups: DataFrame, logs, bits: int, size: int) -> DataFrame:
     return groups.select("gid", "part", "sets").mapInArrow(work, "token long, gid long, part long, lo int, hi int, rest int")
 
 
-def candidates(cells: DataFrame, t=THRESHOLD) -> DataFrame:
+PAIRS = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("token", pa.int64()), ("lo", pa.int32()), ("hi", pa.int32()), ("rest", pa.int32())])
+
+
+def candidates(cells: DataFrame, long: int | None = LONG, t=THRESHOLD) -> DataFrame:
     """Pairs of groups of different parts that share a cell, have fitting sizes, and enough left from that cell on.
 
-    Two linked sets pass the last test at the first shingle they share: all their common ones lie behind it.
+    Two linked sets pass the last test at the first shingle they share: all their common ones lie behind it. A cell that more
+    than `long` groups share gives each one's pairs with the first and the next, and the groups themselves as rows (b null): when
+    the links among those pairs are known, few parts are left, and only between these all pairs are looked at.
     """
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
     def work(batches):
         cols = [[] for _ in range(6)]
@@ -369,31 +376,49 @@ def candidates(cells: DataFrame, t=THRESHOLD) -> DataFrame:
             return
         token, gid, part, lo, hi, rest = (np.concatenate(c) for c in cols)
         lo, hi, rest = (x.astype(np.int64) for x in (lo, hi, rest))
-        order = np.argsort(token, kind="stable")
+        order = np.lexsort((gid, token))
         token = token[order]
         first = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
         last = np.r_[first[1:], len(token)]
         shared = last - first > 1
-        seen, held = [], 0
+        seen, held, kept = [], 0, []
+
+        def fitting(u, y):
+            return (part[y] != part[u]) & (t[1] * hi[u] >= t[0] * lo[y]) & (t[1] * hi[y] >= t[0] * lo[u]) & ((t[0] + t[1]) * np.minimum(rest[y], rest[u]) >= t[0] * (lo[y] + lo[u]))
+
+        def put(u, y):
+            nonlocal held
+            fit = fitting(u, y)
+            if fit.any():
+                g, h = np.broadcast_to(gid[u], y.shape)[fit], gid[y][fit]
+                seen.append(np.stack([np.minimum(g, h), np.maximum(g, h)], 1))
+                held += len(g)
+
         for i, j in zip(first[shared], last[shared], strict=True):
             at = order[i:j]
             if (part[at] == part[at[0]]).all():
                 continue
-            for x in range(len(at) - 1):
-                y, u = at[x + 1 :], at[x]
-                fit = (part[y] != part[u]) & (t[1] * hi[u] >= t[0] * lo[y]) & (t[1] * hi[y] >= t[0] * lo[u]) & ((t[0] + t[1]) * np.minimum(rest[y], rest[u]) >= t[0] * (lo[y] + lo[u]))
-                if fit.any():
-                    g = gid[y[fit]]
-                    seen.append(np.stack([np.minimum(g, gid[u]), np.maximum(g, gid[u])], 1))
-                    held += len(g)
+            if long is not None and len(at) > long:
+                put(at[0], at[1:])
+                put(at[:-1], at[1:])
+                kept.append(at)
+            else:
+                for x in range(len(at) - 1):
+                    put(at[x], at[x + 1 :])
             if held > 500_000:
                 seen = [np.unique(np.concatenate(seen), axis=0)]
                 held = 0
         if seen:
             pairs = np.unique(np.concatenate(seen), axis=0)
-            yield common.batch(schema, pairs[:, 0], pairs[:, 1])
+            none = [None] * len(pairs)
+            yield common.batch(PAIRS, pairs[:, 0], pairs[:, 1], none, none, none, none)
+        if kept:
+            at = np.concatenate(kept)
+            token_of = np.empty_like(token)
+            token_of[order] = token
+            yield common.batch(PAIRS, gid[at], [None] * len(at), token_of[at], *(x[at].astype(np.int32) for x in (lo, hi, rest)))
 
-    return cells.repartition("token").mapInArrow(work, "a long, b long").dropDuplicates(["a", "b"])
+    return cells.repartition("token").mapInArrow(work, "a long, b long, token long, lo int, hi int, rest int")
 
 
 def opened(pairs: DataFrame, groups: DataFrame, size: int) -> DataFrame:
@@ -440,13 +465,16 @@ def join(docs: DataFrame, size: int = WORDS, bits: int = SKETCH_BITS) -> DataFra
     links = common.cut(links)
     parts = label_components(links)
     named = groups.withColumn("part", F.col("gid")).join(parts.withColumnRenamed("node", "gid"), "gid", "left").withColumn("part", F.coalesce("label", "gid")).drop("label")
-    pairs = common.cut(candidates(matrix(named, logs, bits, size)))
-    logs.destroy()  # the pairs are written; driver and executors need not hold the sketch any longer
+    shared = common.cut(candidates(matrix(named, logs, bits, size)))
+    logs.destroy()  # what it was for is written; driver and executors need not hold the sketch any longer
+    pairs = shared.where("b IS NOT NULL").select("a", "b").distinct()
     # first one or two candidates of each group: in a family of near copies they join most, and the rest fall away unseen
-    few = pairs.groupBy("a").agg(F.min("b").alias("b")).unionAll(pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")).distinct()
+    few = common.cut(pairs.groupBy("a").agg(F.min("b").alias("b")).unionAll(pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")).distinct())
     links = common.cut(links.unionAll(opened(few, groups, size)))
     labels = label_components(links)
     name = lambda c: labels.withColumnsRenamed({"node": c, "label": f"{c}_part"})
+    long = shared.where("b IS NULL").join(name("a"), "a", "left").select("token", F.col("a").alias("gid"), F.coalesce("a_part", "a").alias("part"), "lo", "hi", "rest")
+    pairs = pairs.unionAll(candidates(long, None).select("a", "b")).distinct()
     left = pairs.join(name("a"), "a", "left").join(name("b"), "b", "left").where("coalesce(a_part, a) <> coalesce(b_part, b)").select("a", "b")
     more = opened(left.join(few, ["a", "b"], "left_anti"), groups, size)
     labels = label_components(links.unionAll(more))
