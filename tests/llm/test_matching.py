@@ -75,7 +75,7 @@ def test_blocks_of_items_change_nothing(spark, monkeypatch):
 
 
 def brute_licence(text, is_file, templates, threshold):
-    words = lambda t: re.findall(license_scan.WORD, t.lower())
+    words = lambda t: [w for w in re.findall(license_scan.WORD, t.lower()) if w not in license_scan.STOP]
     counts = {k: Counter(words(t)) for k, t in templates.items()}
     idf = {w: math.log((1 + len(counts)) / (1 + sum(w in c for c in counts.values()))) + 1 for c in counts.values() for w in c}
     weigh = lambda c: {w: n * idf.get(w, math.log(1 + len(counts)) + 1) for w, n in c.items()}

@@ -2,7 +2,8 @@
 
 Units of a text are its lines, and sentences within them; a whole file is a unit of its own where its name says that it is a
 licence file. A unit and a template are sparse vectors of words, weighted by count and by rarity among the templates (the
-statistics cover the whole template set, which is a bounded parameter; a word of no template has the greatest rarity). The
+statistics cover the whole template set, which is a bounded parameter; a word of no template has the greatest rarity; stop
+words count nowhere). The
 best template with cosine >= THRESHOLD is a file's licence.
 
 A prefilter keeps the join small and loses nothing: by Cauchy's inequality a unit that shares only words of total weight
@@ -34,6 +35,9 @@ WORD = r"[a-z0-9][a-z0-9.+-]*[a-z0-9]|[a-z0-9]"
 UNIT_END = r"\n|(?<=[.;!?])[ \t]+"
 LICENCE_FILE = r"(?i)(^|/)(licen[cs]e|copying|unlicense|notice)([.-][^/]*)?$"
 
+#: Words without meaning for a licence; they count in no vector.
+STOP = frozenset("a an and any are as at be by for from in is of on or that the this to use was which with without".split())
+
 #: Short licence statements by name.
 TEMPLATES = {
     "AGPL-3.0": "This program is licensed under the GNU Affero General Public License, version 3.",
@@ -57,7 +61,7 @@ class Weights:
     """Template vectors, rarities, and the words of which a unit must hold one."""
 
     def __init__(self, templates: dict[str, str], threshold: float):
-        counts = {k: Counter(re.findall(WORD, t.lower())) for k, t in templates.items()}
+        counts = {k: Counter(w for w in re.findall(WORD, t.lower()) if w not in STOP) for k, t in templates.items()}
         n, df = len(counts), Counter(w for c in counts.values() for w in c)
         self.idf = {w: math.log((1 + n) / (1 + d)) + 1 for w, d in df.items()}
         self.unknown = math.log(1 + n) + 1
@@ -85,7 +89,7 @@ def scores(files: DataFrame, weights: Weights, threshold: float) -> DataFrame:
     near = files.where(low.rlike(weights.pattern())).select("file_no", is_file.alias("is_file"), low.alias("text"))
     units = near.select("file_no", "is_file", F.posexplode(F.when(F.col("is_file"), F.array("text")).otherwise(F.split("text", UNIT_END))).alias("unit", "body"))
     units = units.where(F.col("body").rlike(weights.pattern()))
-    words = units.select("file_no", "is_file", "unit", F.explode(F.regexp_extract_all("body", F.lit(f"({WORD})"), 1)).alias("word"))
+    words = units.select("file_no", "is_file", "unit", F.explode(F.regexp_extract_all("body", F.lit(f"({WORD})"), 1)).alias("word")).where(~F.col("word").isin(sorted(STOP)))
     counted = words.groupBy("file_no", "is_file", "unit", "word").agg(F.count("*").alias("n"))
     rarity = F.broadcast(spark.createDataFrame(sorted(weights.idf.items()), "word string, idf double"))
     weighed = counted.join(rarity, "word", "left").withColumn("x", F.col("n") * F.coalesce("idf", F.lit(weights.unknown)))
