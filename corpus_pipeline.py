@@ -20,7 +20,7 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component of linked documents the one with the smallest doc_id stays; rows of one doc_id stay together."""
+    """Of each component of linked documents the one with the smallest doc_id stays (no doc_id comes last); repeated rows fall to one."""
     return shingle_join.keep_one(docs)
 
 

@@ -93,6 +93,16 @@ def test_keep_one_and_empty_table(spark):
     assert shingle_join.join(df.limit(0)).count() == 0
 
 
+def test_keep_one_judges_rows_without_id_and_drops_repeated_rows(spark):
+    copy, alone, other = "a b c d e f g", "one of its own kind", "nobody has said this"
+    rows = [(7, copy), (7, copy), (None, copy), (9, copy), (None, alone), (None, alone), (None, other), (3, "p q r s t u"), (3, "v w x y z"), (5, ""), (5, ""), (None, None), (None, None)]
+    df = spark.createDataFrame([(i, t, "en", "src0", n) for n, (i, t) in enumerate(rows)], "doc_id long, text string, lang string, source string, own long").repartition(3)
+    got = shingle_join.keep_one(df)
+    key = lambda r: (str(r[0]), str(r[1]))
+    assert sorted(((r.doc_id, r.text) for r in got.collect()), key=key) == sorted([(7, copy), (None, alone), (None, other), (3, "p q r s t u"), (3, "v w x y z"), (5, ""), (None, None)], key=key)
+    assert got.columns == df.columns and got.dtypes == df.dtypes
+
+
 def test_components_of_a_long_chain(spark):
     n = 120
     order = np.random.default_rng(5).permutation(n)

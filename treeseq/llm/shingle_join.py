@@ -156,8 +156,9 @@ def dense(data: bytes) -> np.ndarray:
     return out
 
 
-def hashed(docs: DataFrame, size: int, bits: int) -> DataFrame:
-    """A row a document, and rows of a partition's part of the sketch (doc_id null)."""
+def hashed(docs: DataFrame, size: int, bits: int, carried: tuple[str, ...] = ()) -> DataFrame:
+    """A row a document, and rows of a partition's part of the sketch (doc_id null); carried: long columns that go along."""
+    schema = pa.schema([*HASHED, *((c, pa.int64()) for c in carried)])
 
     def work(batches):
         pending, held, z = [], 0, zstandard.ZstdCompressor(level=1)
@@ -182,7 +183,7 @@ def hashed(docs: DataFrame, size: int, bits: int) -> DataFrame:
                         held += len(s)
                     else:
                         rows.append((seen[fp], doc, len(s), fp, None, None, None))
-                yield common.batch(HASHED, *(zip(*rows, strict=True) if rows else [[]] * len(HASHED)))
+                yield common.batch(schema, *(zip(*rows, strict=True) if rows else [[]] * len(HASHED)), *(b.column(2 + k).slice(i, j - i) for k in range(len(carried))))
                 if held >= 6_000_000:
                     yield strips(pending)
                     pending, held = [], 0
@@ -196,9 +197,9 @@ def hashed(docs: DataFrame, size: int, bits: int) -> DataFrame:
         cuts = np.searchsorted(cells >> np.uint32(16), np.arange((1 << max(0, bits - 16)) + 1))
         rows = [(k, sparse(cells[a:b], counts[a:b])) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if b > a]
         none = [None] * len(rows)
-        return common.batch(HASHED, none, none, none, none, none, *zip(*rows, strict=True))
+        return common.batch(schema, none, none, none, none, none, *zip(*rows, strict=True), *[none] * len(carried))
 
-    return docs.select("doc_id", "text").mapInArrow(work, HASHED_DDL)
+    return docs.select("doc_id", "text", *carried).mapInArrow(work, ", ".join([HASHED_DDL, *(f"{c} long" for c in carried)]))
 
 
 def sketch_of(table: DataFrame, bits: int) -> np.ndarray:
@@ -455,8 +456,13 @@ def opened(pairs: DataFrame, groups: DataFrame, size: int) -> DataFrame:
 
 def join(docs: DataFrame, size: int = WORDS, bits: int = SKETCH_BITS) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest linked doc_id)."""
-    spark = common.ship(docs.sparkSession)
-    table = common.cut(hashed(docs, size, bits))
+    common.ship(docs.sparkSession)
+    return components_of(common.cut(hashed(docs, size, bits)), size, bits)
+
+
+def components_of(table: DataFrame, size: int, bits: int) -> DataFrame:
+    """Steps 2 to 5 on the rows of step 1."""
+    spark = table.sparkSession
     logs = spark.sparkContext.broadcast(sketch_of(table, bits))
     made = common.cut(grouped(table, size))
     groups = made.where(F.col("sets").isNotNull()).select("gid", "part", "sets", "least", "second")
@@ -483,6 +489,23 @@ def join(docs: DataFrame, size: int = WORDS, bits: int = SKETCH_BITS) -> DataFra
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """One document of each component (the one with the smallest doc_id); empty ones are linked with nothing and stay."""
-    kept = join(docs).where("doc_id = component_id").select("doc_id")
-    return docs.join(kept, "doc_id", "left_semi").select(*docs.columns)
+    """One document of each component: the one with the smallest doc_id (no doc_id comes last), then the least hash of its text.
+
+    Each row is a document of its own while components are made, so rows without a doc_id are judged like all others; empty
+    ones are linked with nothing and stay. Of rows with one doc_id and one text any one stays.
+    """
+    common.ship(docs.sparkSession)
+    hashes = {"h1": F.xxhash64(docs["text"]), "h2": F.xxhash64(F.lit(7), docs["text"])}
+    rows = docs.select(F.monotonically_increasing_id().alias("doc_id"), "text", docs["doc_id"].cast("long").alias("own"), *(h.alias(c) for c, h in hashes.items()))
+    # written with the hashes: from here on a row's number hangs on no second reading of the documents
+    table = common.cut(hashed(rows, WORDS, SKETCH_BITS, ("own", "h1", "h2")))
+    names = table.where(F.col("doc_id").isNotNull()).select("doc_id", "own", "h1", "h2")
+    equal = components_of(table, WORDS, SKETCH_BITS).join(names, "doc_id").groupBy("component_id", "own", "h1", "h2").agg(F.count("*").alias("n"))
+    first = equal.groupBy("component_id").agg(F.min(F.struct(F.col("own").isNull().alias("last"), "own", "h1", "h2", "n")).alias("k"))
+    kept = common.cut(first.groupBy("k.own", "k.h1", "k.h2").agg(F.sum("k.n").alias("n")))
+
+    def those(keys: DataFrame) -> DataFrame:
+        same = docs["doc_id"].eqNullSafe(keys["own"]) & (hashes["h1"] == keys["h1"]) & (hashes["h2"] == keys["h2"])
+        return docs.join(keys, same, "left_semi").select(*docs.columns)
+
+    return those(kept.where("n = 1")).unionAll(those(kept.where("n > 1")).dropDuplicates(["doc_id", "text"]))
