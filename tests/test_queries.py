@@ -36,3 +36,9 @@ def test_entry_runs(spark):
 
 def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_value_join_has_every_customer(spark, sf, db):
+    got = sorted(r.val for r in entry.queries()["join_cust_nation_all"](spark, sf).collect())
+    assert got == sorted(r[0] for r in db.execute(entry.oracle_sql()["join_cust_nation_all"]).fetchall())
+    assert len(got) == db.execute("SELECT count(*) FROM customer").fetchone()[0]

@@ -244,6 +244,13 @@ def join_cust_nation(spark, sf_dir):
     return q.select("val")
 
 
+@query("SELECT c_name || '@' || n_name AS val FROM customer JOIN nation ON c_nationkey = n_nationkey")
+def join_cust_nation_all(spark, sf_dir):
+    """All customers with their nation; join_cust_nation has those below one key."""
+    q, _ = run(spark, "for $n in doc('m')/regions/region/nation for $c in $n/customer return concat(string($c/name), '@', string($n/name))", store.live(spark, sf_dir, "market"))
+    return q.select("val")
+
+
 @query("SELECT o_orderkey, c_name AS val FROM orders JOIN customer ON o_custkey = c_custkey")
 def join_by_value(spark, sf_dir):
     """Two independent loops and an equality: a join of values, not a product of iterations."""
