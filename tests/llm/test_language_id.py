@@ -55,3 +55,20 @@ def test_nothing_to_learn_from(spark):
     r = language_id.contract(docs).collect()[0]
     assert (r.lang_pred, r.rejected) == ("und", True)
     assert language_id.keep_identified(docs.limit(0)).count() == 0
+
+
+def test_a_long_text_shuts_out_no_other(spark):
+    assert language_id.share([3, 50, 4], 27) == 20 and language_id.share([3, 4], 27) == 4 and language_id.share([90], 27) == 27
+    rows = [(1, "x", "abab abba " * 30), *((i, "y", "cdcd dccd " * (40 if i == 5 else 1)) for i in range(2, 9))]
+    docs = spark.createDataFrame(rows, "doc_id long, lang string, text string")
+    m = language_id.learn(docs, F.lit(True), sample_chars=120)
+    assert m.langs == ["x", "y"]
+    assert language_id.predict(m, ["abba abab", "dccd cdcd"])[0] == ["x", "y"]
+
+
+def test_letters_of_any_code_point_are_told_apart():
+    m = language_id.fit({"p": ["漢字漢字 仮名仮名"], "q": ["한글 말글 한말"], "r": ["\U00020000\U00020001" * 4], "s": ["中文 文中 中中"]})
+    assert m.base == 2 + len(set("漢字仮名한글말\U00020000\U00020001中文"))
+    assert language_id.predict(m, ["漢字", "한글", "\U00020000\U00020001", "中文"])[0] == ["p", "q", "r", "s"]
+    many = "".join(chr(0x4E00 + i) for i in range(600))
+    assert language_id.fit({"p": [many], "q": [many[::-1]]}).base == 602

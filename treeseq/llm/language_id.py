@@ -1,8 +1,9 @@
 """Language ID: interpolated Kneser-Ney character models in sorted hash arrays.
 
-Learning takes whole documents: for each language those with the smallest hash of doc_id, up to SAMPLE_DOCS documents and
+Learning takes for each language the documents with the smallest hash of doc_id, up to SAMPLE_DOCS documents and
 SAMPLE_CHARS characters (both documented parameters; the sample is chosen from two narrow columns, texts are read only for
-it). A model of order N holds, for every n-gram that any language has seen, the interpolated probability in *all* languages,
+it). Where they hold more characters, the longest give their beginnings only, all of them equally many, so that no text
+shuts out another and every labelled language is learnt. A model of order N holds, for every n-gram that any language has seen, the interpolated probability in *all* languages,
 and for every context its back-off weight: prediction looks a gram up once, in the longest order that has it. The grams of
 an order are a sorted array of 64-bit hashes; a table over the leading bits gives the place where a search starts.
 
@@ -124,20 +125,20 @@ def fit(samples: dict[str, list[str]], order: int = ORDER) -> Model:
     if not langs:
         return Model([], np.full(1, -1, np.int16), 2, [], [], np.zeros(0, np.float32))
     letters = sorted({c for texts in samples.values() for t in texts for c in set(t.lower()) if c.isalpha()})
-    # letters beyond the commonest 250 share the last symbol, so that codes of the order stay within 64 bits
-    if len(letters) > 250:
+    # letters beyond the commonest share the last symbol, so that codes of the order stay within 64 bits (and symbols within 15)
+    most = min(1 << 64 // order, 1 << 15) - 2
+    if len(letters) > most:
         tally: dict[str, int] = {}
         for texts in samples.values():
             for t in texts:
                 for c in t.lower():
                     tally[c] = tally.get(c, 0) + 1
-        letters = sorted(sorted(letters, key=lambda c: (-tally[c], c))[:250])
+        letters = sorted(sorted(letters, key=lambda c: (-tally[c], c))[:most])
     base = len(letters) + 2
-    alphabet = np.full(0x3000, -1, np.int16)
+    alphabet = np.full(max(0x3000, ord(letters[-1]) + 2 if letters else 0), -1, np.int16)
     alphabet[:-1] = [0 if not chr(i).isalpha() else base - 1 for i in range(len(alphabet) - 1)]
     for i, c in enumerate(letters):
-        if ord(c) < len(alphabet) - 1:
-            alphabet[ord(c)] = i + 1
+        alphabet[ord(c)] = i + 1
     counts: list[list[tuple[np.ndarray, np.ndarray]]] = [[] for _ in range(order)]
     for lang in langs:
         parts = [symbols(t, alphabet, base).astype(np.uint64) for t in samples[lang]] or [np.zeros(1, np.uint64)]
@@ -251,15 +252,32 @@ def limit(model: Model, sizes: np.ndarray) -> np.ndarray:
     return SPREADS * model.spread / np.sqrt(np.maximum(sizes, 1)) + SLACK
 
 
+def share(lengths: list[int], limit: int) -> int:
+    """The most characters that each text may give, so that all together keep within the limit."""
+    rest = limit
+    for i, n in enumerate(sorted(lengths)):
+        if n * (len(lengths) - i) > rest:
+            return max(1, rest // (len(lengths) - i))
+        rest -= n
+    return max(lengths, default=0)
+
+
 def learn(docs: DataFrame, usable: Column, order: int = ORDER, sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS) -> Model:
     """Fit and calibrate on the sample of the usable rows; bounded by languages x sample_chars on the driver."""
     labelled = docs.where(usable & F.col("lang").isNotNull() & F.col("text").isNotNull())
     keyed = labelled.select("doc_id", "lang", F.xxhash64("doc_id").alias("h"))
     first = keyed.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("h", "doc_id"))).where(F.col("r") <= sample_docs)
     ids = first.select("doc_id", "r").dropDuplicates(["doc_id"])
-    sized = labelled.join(F.broadcast(ids), "doc_id").withColumn("sum", F.sum(F.length("text")).over(Window.partitionBy("lang").orderBy("r", "doc_id")))
+    place = F.row_number().over(Window.partitionBy("lang").orderBy("r", "doc_id", "text"))
+    sample = common.cut(labelled.join(F.broadcast(ids), "doc_id").withColumn("r", place).where(F.col("r") <= sample_docs).select("lang", "r", "text"))
+    lengths: dict[str, list[int]] = {}
+    for row in sample.select("lang", F.length("text").alias("n")).toLocalIterator():
+        lengths.setdefault(row.lang, []).append(row.n)
+    if not lengths:
+        return fit({}, order)
+    shares = docs.sparkSession.createDataFrame([(k, share(v, sample_chars)) for k, v in lengths.items()], "lang string, most int")
     texts: dict[str, list[str]] = {}
-    for row in sized.where(F.col("sum") <= sample_chars).select("lang", "r", "text").orderBy("lang", "r").toLocalIterator():
+    for row in sample.join(F.broadcast(shares), "lang").select("lang", "r", F.expr("substring(text, 1, most)").alias("text")).orderBy("lang", "r").toLocalIterator():
         texts.setdefault(row.lang, []).append(row.text)
     model = fit({k: [t for i, t in enumerate(v) if i % 5] or v for k, v in texts.items()}, order)
     held = [(k, t) for k, v in texts.items() for i, t in enumerate(v) if i % 5 == 0]
