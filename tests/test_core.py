@@ -157,7 +157,7 @@ def test_constructor_sizes_identity_and_copies(spark):
         q, live = run(spark, text, None, Options(sizes=sizes))
         assert q.join(live.deltas[-1], "pre").first()["size"] == want
         assert serialize.to_text(q, live).first()["xml"] == "<r><b/><b><c/></b></r>"
-        assert numbering.broken_axes(live.parts(False)[0][0]).count() == 0
+        assert numbering.broken_axes(live.parts(False)[0].nodes).count() == 0
     for split in (True, False):
         options = Options(split=split)
         assert values(spark, "let $b := element b { 'x' } let $a := element a { $b, $b } return (count($a/b), $a/b is $b, count($a//text()))", options)[:1] == ["2"]

@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import axes, numbering, paths
+from ..operators import numbering, paths
 from ..operators.sequences import number, spelled
-from ..schema import Live, Options, atoms, seq
+from ..schema import Live, Options, atoms, facts, known, seq
 
 EXTERNAL: dict = {}
 
@@ -20,13 +20,18 @@ def register(name: str, function) -> None:
 def string_values(nodes: DataFrame, live: Live, options: Options = Options()) -> DataFrame:
     """(iter, pos, text): text nodes below each node item, in order; a leaf's own text, an attribute's value."""
     out = None
-    items = nodes.where("pre IS NOT NULL").select(F.struct("iter", "pos", "pre").alias("iter"), "pre")
-    for part, single in live.parts(options.split):
-        c = paths.context(items, part)
-        found = axes.join(c, part.where("kind <> 'elem'"), "descendant-or-self", single, options.join)
+    what = facts(nodes)
+    items = known(nodes.where("pre IS NOT NULL").select(F.struct("iter", "pos", "pre").alias("iter"), "pre"), what)
+    text = F.when(F.col("kind") == "attr", F.regexp_extract("prop", "(?s)^[^=]*=(.*)$", 1)).otherwise(F.col("prop"))
+    parts = live.parts(options.split, what.parts)
+    if len(parts) == 1 and parts[0].profile and what.widest == 0:  # nothing lies below: each speaks for itself, by one look
+        named = F.broadcast(items) if what.rows is not None and what.rows <= paths.rangejoin.BROADCAST_ROWS else items
+        own = named.join(parts[0].between(what.span).select("pre", "kind", "prop"), "pre")
+        return own.select("iter.iter", "iter.pos", F.when(F.col("kind") == "elem", F.lit("")).otherwise(text).alias("text"))
+    for part in parts:
+        found, _ = paths.below(items, part, options, F.col("kind") != "elem")
         # an attribute speaks only for itself, a comment not for what holds it
         own = (F.col("kind") == "text") | (F.col("pre") == F.col("c_pre"))
-        text = F.when(F.col("kind") == "attr", F.regexp_extract("prop", "(?s)^[^=]*=(.*)$", 1)).otherwise(F.col("prop"))
         found = found.where(own).select("iter", "pre", text.alias("t"))
         out = found if out is None else out.unionAll(found)
     joined = F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("pre", "t"))), lambda x: x["t"]), "")
@@ -85,8 +90,8 @@ def string(q: DataFrame, loop: DataFrame) -> DataFrame:
 
 def name(q: DataFrame, live: Live) -> DataFrame:
     out = None
-    for part, _ in live.parts(True):
-        tags = part.where("kind IN ('elem', 'attr')").select("pre", F.regexp_extract("prop", "^[^=]*", 0).alias("tag"))
+    for part in live.parts(True, facts(q).parts):
+        tags = part.nodes.where("kind IN ('elem', 'attr')").select("pre", F.regexp_extract("prop", "^[^=]*", 0).alias("tag"))
         found = q.where("pre IS NOT NULL").join(tags, "pre").select("iter", "pos", F.lit(None).cast("long").alias("pre"), F.col("tag").alias("val"))
         out = found if out is None else out.unionAll(found)
     return out
@@ -94,11 +99,11 @@ def name(q: DataFrame, live: Live) -> DataFrame:
 
 def root(q: DataFrame, live: Live) -> DataFrame:
     out = None
-    for part, _ in live.parts(True):
-        frag = q.where("pre IS NOT NULL").join(part.select("pre", "frag"), "pre").select("iter", "frag")
-        found = frag.join(part.where("level = 0").select("frag", "pre"), "frag").select("iter", "pre")
+    for part in live.parts(True, facts(q).parts):
+        frag = q.where("pre IS NOT NULL").join(part.nodes.select("pre", "frag"), "pre").select("iter", "frag")
+        found = frag.join(part.nodes.where("level = 0").select("frag", "pre"), "frag").select("iter", "pre")
         out = found if out is None else out.unionAll(found)
-    return paths.in_document_order(out)
+    return known(paths.in_document_order(out), facts(q).with_(rows=None, apart=False, span=None, widest=None))
 
 
 def map_value(q: DataFrame, f) -> DataFrame:

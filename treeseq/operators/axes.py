@@ -56,15 +56,16 @@ def test(name: str, axis: str = "child") -> Column:
     return kind == "elem" if name == "*" else (kind == "elem") & (prop == name)
 
 
-def join(contexts: DataFrame, nodes: DataFrame, axis: str, single: bool = False, how: str = "auto", small: bool = False) -> DataFrame:
+def join(contexts: DataFrame, nodes: DataFrame, axis: str, single: bool = False, how: str = "auto", rows: int | None = None, widest: int | None = None) -> DataFrame:
     """Context rows (properties prefixed c_, and whatever else they carry) with the nodes on their axis.
 
     how: frag (equi-join on the fragment, band as residual), dyadic (equi-join on blocks of ranks, for one huge tree),
-    broadcast (small contexts). auto: dyadic for a single huge tree, broadcast there if the contexts are known to be small.
+    broadcast (small contexts). auto: dyadic for a single huge tree, broadcast there if the contexts are known to be few.
+    rows, widest: bounds on the number of contexts and on their subtrees, where they are known.
     """
     v = nodes.where(_kinds(axis, F.col("kind")))
-    c = contexts
-    how = ("broadcast" if small else "dyadic" if single else "frag") if how == "auto" else how
+    c = contexts if rows is None or rows > rangejoin.BROADCAST_ROWS else F.broadcast(contexts)
+    how = ("broadcast" if rows is not None and rows <= rangejoin.FEW else "dyadic" if single else "frag") if how == "auto" else how
     both = c["c_frag"] == v["frag"]
     if axis == "namespace":
         return c.join(v, both).where(F.lit(False))
@@ -93,8 +94,11 @@ def join(contexts: DataFrame, nodes: DataFrame, axis: str, single: bool = False,
     if how == "dyadic" and down:
         # small subtrees: their ranks one by one, an equi-join with as many rows as the answer; blocks for the others
         low = c.where(F.col("c_size") <= ENUMERATED).withColumn("pre", F.explode(F.when(F.col("_lo") <= F.col("_hi"), F.sequence("_lo", "_hi")))).drop("frag")
+        low = low.join(v, "pre").select(*c.columns, *(n for n in v.columns if n != "frag"))
+        if widest is not None and widest <= ENUMERATED:
+            return low.withColumn("frag", F.col("c_frag")).drop("_lo", "_hi")
         high = rangejoin.within(v, c.where(F.col("c_size") > ENUMERATED), "pre", "_lo", "_hi", key)
-        return low.join(v, "pre").select(*high.columns).unionAll(high).drop("_lo", "_hi")
+        return low.select(*high.columns).unionAll(high).drop("_lo", "_hi")
     if how == "frag":
         out = rangejoin.banded(points, spans, point, "_lo", "_hi", key)
     elif how == "broadcast" and down:

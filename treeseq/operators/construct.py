@@ -5,18 +5,23 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..schema import NODE_COLUMNS, Live, Options
+from ..schema import NODE_COLUMNS, Facts, Live, Options, facts, known
 from ..session import cut
 from . import axes, numbering, paths
 
 
 def next_rank(live: Live) -> DataFrame:
-    """One row: the first free rank and fragment, from each part's extremes."""
+    """One row: the first free rank and fragment. Every constructor numbers on from the part before it, so the last part tells;
+    what a store knows of itself spares the look at it."""
+    if live.profile is not None and not live.deltas:
+        return live.persistent.sparkSession.range(1).select(F.lit(live.profile.top + 1).cast("long").alias("free"), F.lit(live.profile.last_frag + 1).cast("long").alias("free_frag"))
     out = None
-    for part, _ in live.parts(True):
+    last = [live.persistent] if not live.deltas else [*([] if live.profile is not None else [live.persistent]), *live.deltas]
+    for part in last:
         top = part.agg(F.max(F.col("pre") + F.col("size")).alias("p"), F.max("frag").alias("f"))
         out = top if out is None else out.unionAll(top)
-    return out.agg((F.coalesce(F.max("p"), F.lit(-1)) + 1).alias("free"), (F.coalesce(F.max("f"), F.lit(-1)) + 1).alias("free_frag"))
+    known_top, known_frag = (live.profile.top, live.profile.last_frag) if live.profile is not None else (-1, -1)
+    return out.agg((F.greatest(F.max("p"), F.lit(known_top).cast("long")) + 1).alias("free"), (F.greatest(F.max("f"), F.lit(known_frag).cast("long")) + 1).alias("free_frag"))
 
 
 def items_of(q: DataFrame) -> DataFrame:
@@ -30,13 +35,12 @@ def items_of(q: DataFrame) -> DataFrame:
     return merged.select("iter", "pre", "text", (F.row_number().over(Window.partitionBy("iter").orderBy("_p")) - 1).cast("long").alias("item"))
 
 
-def subtrees(items: DataFrame, live: Live, options: Options) -> DataFrame:
+def subtrees(items: DataFrame, what: Facts, live: Live, options: Options) -> DataFrame:
     """Nodes below and at each node item, kept per item (the same node twice gives two copies)."""
-    keyed = items.where("pre IS NOT NULL").select(F.struct("iter", "item").alias("iter"), "pre")
+    keyed = known(items.where("pre IS NOT NULL").select(F.struct("iter", "item").alias("iter"), "pre"), what)
     out = None
-    for part, single in live.parts(options.split):
-        c = paths.context(keyed, part)
-        found = axes.join(c, part, "descendant-or-self", single, options.join)
+    for part in live.parts(options.split, what.parts):
+        found, _ = paths.below(keyed, part, options)
         found = found.select("iter.iter", "iter.item", F.col("c_pre").alias("top"), F.col("c_level").alias("top_level"), F.col("c_size").alias("width"), "pre", "size", "level", "kind", "prop", "parent")
         out = found if out is None else out.unionAll(found)
     return out
@@ -50,7 +54,7 @@ def element(tag: str, q: DataFrame, loop: DataFrame, live: Live, options: Option
     and the serialiser read them again, and must find the same ranks.
     """
     items = cut(items_of(q), "items")
-    copies = cut(subtrees(items, live, options), "copies")
+    copies = cut(subtrees(items, facts(q).with_(rows=items.count()), live, options), "copies")
     # text items are nodes of size 0
     tops = items.where("pre IS NULL").select("iter", "item", F.lit(0).cast("long").alias("width")).unionAll(copies.where("pre = top").select("iter", "item", "width"))
     by_item = Window.partitionBy("iter").orderBy("item").rowsBetween(Window.unboundedPreceding, -1)
@@ -61,9 +65,11 @@ def element(tag: str, q: DataFrame, loop: DataFrame, live: Live, options: Option
         placed = tops.withColumns({"start": 1 + F.coalesce(F.sum(F.col("width") + 1).over(by_item), F.lit(0)), "room": F.col("width") + 1})
     sizes = placed.groupBy("iter").agg(F.sum("room").alias("size"))
     roots = loop.select("iter").join(sizes, "iter", "left").withColumn("size", F.coalesce("size", F.lit(0)))
-    how = "rank" if options.numbering in ("rank", "arith") else "twopass"
-    roots = numbering.prefix_sum(roots, ["iter"], F.col("size") + 1, how=how, name="before")
-    roots = numbering.dense(roots, ["before"], how, "no") if how == "rank" else numbering.dense(roots, ["iter"], how, "no")
+    if options.numbering in ("rank", "arith"):
+        roots = numbering.prefix_sum(roots, ["iter"], F.col("size") + 1, how="rank", name="before")
+        roots = numbering.dense(roots, ["before"], "rank", "no")
+    else:
+        roots = numbering.numbered_sums(roots, ["iter"], F.col("size") + 1, "no", "before")
     free = F.broadcast(next_rank(live))
     roots = cut(roots.crossJoin(free).select("iter", "size", (F.col("free") + F.col("before")).alias("root"), (F.col("free_frag") + F.col("no")).alias("frag")), "roots")
     at = placed.select("iter", "item", "start").join(roots.select("iter", "root", "frag"), "iter")
@@ -73,4 +79,5 @@ def element(tag: str, q: DataFrame, loop: DataFrame, live: Live, options: Option
     copied = copies.join(at, ["iter", "item"]).select("frag", (F.col("pre") + moved).alias("pre"), "size", (F.col("level") - F.col("top_level") + 1).cast("int").alias("level"), "kind", "prop", F.when(F.col("pre") == F.col("top"), F.col("root")).otherwise(F.col("parent") + moved).alias("parent"))
     texts = items.where("pre IS NULL").join(at, ["iter", "item"]).select("frag", (F.col("root") + F.col("start")).alias("pre"), F.lit(0).cast("long").alias("size"), F.lit(1).alias("level"), F.lit("text").alias("kind"), F.col("text").alias("prop"), F.col("root").alias("parent"))
     delta = cut(new.unionAll(copied).unionAll(texts).select(*NODE_COLUMNS), "delta")
-    return roots.select("iter", F.lit(1).cast("long").alias("pos"), F.col("root").alias("pre"), F.lit(None).cast("string").alias("val")), live.extend(delta)
+    made = roots.select("iter", F.lit(1).cast("long").alias("pos"), F.col("root").alias("pre"), F.lit(None).cast("string").alias("val"))
+    return known(made, Facts(frozenset({len(live.deltas) + 1}), apart=True)), live.extend(delta)

@@ -60,6 +60,18 @@ def prefix_sum(df: DataFrame, keys: list[str], value: Column, group: list[str] |
     return rows.withColumn(name, F.col("_o") + F.col("_i")).drop("_id", "_p", "_o", "_i", "_v")
 
 
+def numbered_sums(df: DataFrame, keys: list[str], value: Column, number: str, before: str) -> DataFrame:
+    """Dense numbers from 0 and the sum of value over the rows before, both from one range sort."""
+    rows = _spread(df.withColumn("_v", value.cast("long")), keys, "_id").withColumn("_p", F.shiftright("_id", 33))
+    sums = rows.groupBy("_p").agg(F.sum("_v").alias("_s"), F.count("*").alias("_c"))
+    ahead = Window.orderBy("_p").rowsBetween(Window.unboundedPreceding, -1)  # a row a partition
+    offsets = F.broadcast(sums.select("_p", F.coalesce(F.sum("_s").over(ahead), F.lit(0)).alias("_so"), F.coalesce(F.sum("_c").over(ahead), F.lit(0)).alias("_co")))
+    inside = F.coalesce(F.sum("_v").over(Window.partitionBy("_p").orderBy("_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    rows = rows.withColumn("_i", inside).join(offsets, "_p")
+    low = F.col("_id").bitwiseAND((1 << 33) - 1)
+    return rows.withColumns({number: F.col("_co") + low, before: F.col("_so") + F.col("_i")}).drop("_v", "_id", "_p", "_so", "_co", "_i")
+
+
 def ranked(seq: DataFrame, keys: list | None = None) -> DataFrame:
     """SEQ with dense positions from 1 in each iteration."""
     w = Window.partitionBy("iter").orderBy(*(keys or ["pos"]))

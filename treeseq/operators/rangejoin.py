@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Intervals that a broadcast of them may have, by a count that the caller has made.
-BROADCAST_ROWS = 100_000
+#: Rows that a broadcast may have, by a bound the caller holds: beside an equality, and where every pair of rows is tested.
+BROADCAST_ROWS, FEW = 100_000, 64
 
 
 def blocks(lo: Column, hi: Column, levels: int) -> Column:

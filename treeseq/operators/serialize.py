@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..schema import Live, Options
-from . import axes, paths
+from ..schema import Live, Options, facts, known
+from . import paths
 
 
 def escaped(c: Column) -> Column:
@@ -43,11 +43,10 @@ def _write(nodes: Column) -> Column:
 
 def items(q: DataFrame, live: Live, options: Options = Options()) -> DataFrame:
     """(iter, pos, xml) of every item."""
-    keyed = q.where("pre IS NOT NULL").select(F.struct("iter", "pos").alias("iter"), "pre")
+    keyed = known(q.where("pre IS NOT NULL").select(F.struct("iter", "pos").alias("iter"), "pre"), facts(q))
     out = q.where("pre IS NULL").select("iter", "pos", escaped(F.col("val")).alias("xml"))
-    for part, single in live.parts(options.split):
-        c = paths.context(keyed, part)
-        found = axes.join(c, part, "descendant-or-self", single, options.join).select("iter", F.struct("pre", (F.col("level") - F.col("c_level")).alias("level"), "kind", "prop").alias("n"))
+    for part in live.parts(options.split, facts(q).parts):
+        found = paths.below(keyed, part, options)[0].select("iter", F.struct("pre", (F.col("level") - F.col("c_level")).alias("level"), "kind", "prop").alias("n"))
         # attributes come right after their element, so rank order is text order
         per = found.groupBy("iter").agg(_write(F.sort_array(F.collect_list("n"))).alias("xml"))
         out = out.unionAll(per.select("iter.iter", "iter.pos", "xml"))

@@ -7,6 +7,7 @@ constructed before.
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,7 +15,7 @@ from pyspark.sql import functions as F
 
 from .. import functions as fn
 from ..operators import axes, construct, numbering, paths, scope, sequences
-from ..schema import SEQ_COLUMNS, Live, Options, atoms, seq
+from ..schema import SEQ_COLUMNS, Facts, Live, Options, atoms, facts, known, seq
 from .parser import E, Step, counts_places, free, parse
 
 
@@ -78,6 +79,7 @@ def _for(c, name, domain, body, at, order):
     if joined := _value_join(c, name, domain, body, at, order):
         return joined
     q, live = compile_expr(domain, c)
+    q = scope.shared(q, c.options) if _has_nodes(domain) and domain.form != "var" else q
     bound = scope.bind(q, c.options, at is not None)
     mine = {name: bound.variable} | ({at: bound.at} if at else {})
     used = free(body) | (free(order[0]) if order else frozenset())
@@ -88,7 +90,7 @@ def _for(c, name, domain, body, at, order):
         placed = sequences.order_by(bound.map, fn.atomise(keys, live, c.options), order[1])
         joined = result.withColumnRenamed("iter", "inner").join(placed, "inner").withColumnRenamed("outer", "iter")
         return seq(numbering.ranked(joined.withColumn("_p", F.col("pos")), ["rank", "_p"])), live
-    return scope.back(bound.map, result, bound.structural), live
+    return scope.back(bound.map, result, bound.structural, c.top), live
 
 
 def _value_join(c, name, domain, body, at, order):
@@ -109,6 +111,7 @@ def _value_join(c, name, domain, body, at, order):
     one, two = sides if uses[0] == {name} else sides[::-1]
     q1, live = compile_expr(domain, c)
     q2, live = compile_expr(domain2, replace(c, live=live))
+    q1, q2 = scope.shared(q1, c.options), scope.shared(q2, c.options)
     b1, b2 = scope.bind(q1, c.options), scope.bind(q2, c.options)
     keys = []
     for b, var, side in ((b1, name, one), (b2, name2, two)):
@@ -120,7 +123,7 @@ def _value_join(c, name, domain, body, at, order):
     from ..session import cut
 
     pairs = cut(pairs, "pairs")
-    pick = lambda bound, i: bound.variable.withColumnRenamed("iter", i).join(pairs, i).select(F.col("inner").alias("iter"), "pos", "pre", "val")
+    pick = lambda bound, i: known(bound.variable.withColumnRenamed("iter", i).join(pairs, i).select(F.col("inner").alias("iter"), "pos", "pre", "val"), facts(bound.variable).with_(rows=None, apart=False))
     env = {k: scope.lift(pairs.select("outer", "inner"), v) for k, v in c.env.items() if k in free(result)}
     inside = Context({**env, name: pick(b1, "i1"), name2: pick(b2, "i2")}, pairs.select(F.col("inner").alias("iter")), live, c.options, False)
     out, live = compile_expr(result, inside)
@@ -135,10 +138,11 @@ def _if(c, test, yes, no):
     if no == E("empty"):
         return a, live
     b, live = compile_expr(no, replace(c.within(c.loop.join(true, "iter", "left_anti")), live=live))
+    what = facts(a).beside(facts(b))
     kinds = {q.schema["pos"].dataType.simpleString() for q in (a, b)}
     if len(kinds) > 1:
         a, b = numbering.ranked(a), numbering.ranked(b)
-    return seq(a).unionAll(seq(b)), live
+    return known(seq(a).unionAll(seq(b)), what), live
 
 
 def truth_of(e: E, c: Context) -> tuple[DataFrame, Live]:
@@ -194,25 +198,64 @@ def _truth(form):
 def _path(c, start, steps):
     q, live = compile_expr(start, c)
     c = replace(c, live=live)
-    plain: list[tuple[str, str]] = []
-    small = c.top and c.live.single and start.form == "call" and start.args[0] == "doc"  # one root
+    plain: list[tuple] = []
     for s in steps:
         if not s.predicates:
             plain.append((s.axis, s.test))
             continue
         if any(map(counts_places, s.predicates)):
-            q = paths.path(q, plain, c.live, c.options, small) if plain else q
+            q = paths.path(q, plain, c.live, c.options) if plain else q
             plain = []
             q, live = _step_by_context(c, q, s)
             c = replace(c, live=live)
+        elif (tests := _bundled(c, q, s.predicates)) is not None:
+            plain.append((s.axis, s.test, *tests))
         else:
-            q = paths.path(q, [*plain, (s.axis, s.test)], c.live, c.options, small)
+            q = paths.path(q, [*plain, (s.axis, s.test)], c.live, c.options)
             plain = []
             for p in s.predicates:
                 q, live = _filter_by(c, q, p)
                 c = replace(c, live=live)
-        small = False
-    return (paths.path(q, plain, c.live, c.options, small) if plain else q), c.live
+    return (paths.path(q, plain, c.live, c.options) if plain else q), c.live
+
+
+FLIPPED = {"=": "=", "<": ">", "<=": ">=", ">": "<", ">=": "<="}
+
+
+def _bundled(c, q, predicates) -> list[paths.Test] | None:
+    """The predicates as tests inside a bundle, if all of them can be decided from the store alone."""
+    if c.options.path == "stepwise":
+        return None
+    parts, out = c.live.parts(c.options.split, facts(q).parts), []
+    for p in predicates:
+        for one in _conjuncts(p):
+            test = _as_test(one)
+            if test is None or not all(paths.fits(test, part) for part in parts):
+                return None
+            out.append(test)
+    return out
+
+
+def _conjuncts(p: E) -> list[E]:
+    return [x for side in p.args for x in _conjuncts(side)] if p.form == "and" else [p]
+
+
+def _as_test(p: E) -> paths.Test | None:
+    """`way`, `way op constant` or `constant op way`, the way going down from the node itself."""
+    op, way, value = "", p, ""
+    if p.form == "cmp":
+        op, way, const = p.args
+        if way.form == "const":
+            op, way, const = FLIPPED.get(op, ""), const, way
+        if op not in FLIPPED or const.form != "const":
+            return None
+        value = str(const.args[0])
+        # texts of leaves decide: an empty leaf has none, so the constant must be one that an empty value never meets
+        if value == "" if op == "=" else not re.match(sequences.NUMBER, value):
+            return None
+    if way.form != "path" or way.args[0] != E("var", (".",)) or any(s.predicates for s in way.args[1]):
+        return None
+    return paths.Test(tuple((s.axis, s.test) for s in way.args[1]), op, value)
 
 
 def _step_by_context(c, q, s: Step):
@@ -222,22 +265,23 @@ def _step_by_context(c, q, s: Step):
     inside = _inner(c, bound, used, {}, c.live)
     found = paths.step(bound.variable, s.axis, s.test, c.live, c.options)
     if s.axis.startswith(("preceding", "ancestor")):
-        found = sequences.reverse(found)
+        found = known(sequences.reverse(found), facts(found))
     for p in s.predicates:
         found, live = _filter_by(inside, found, p)
         inside = replace(inside, live=live)
-    back = scope.back(bound.map, found, bound.structural)
-    return paths.in_document_order(back), inside.live
+    back = scope.back(bound.map, found, bound.structural, c.top)
+    return known(paths.in_document_order(back), facts(back)), inside.live
 
 
 def _filter_by(c, q, p: E):
     """Items for which a predicate holds; a number asks for a place."""
+    what = facts(q)
     if p.form == "const" and counts_places(p):
-        return sequences.at(q, int(float(p.args[0]))), c.live
+        return known(sequences.at(q, int(float(p.args[0]))), what), c.live
     if p == E("call", ("last", ())):
-        return sequences.last(q), c.live
+        return known(sequences.last(q), what), c.live
     used = free(p)
-    ranked = numbering.ranked(q) if counts_places(p) else q
+    ranked = known(numbering.ranked(q), what) if counts_places(p) else q
     bound = scope.bind(ranked, c.options)
     mine = {".": bound.variable}
     if "position()" in used:
@@ -248,9 +292,9 @@ def _filter_by(c, q, p: E):
     true, live = truth_of(p, _inner(c, bound, used, mine, c.live))
     keep = bound.variable.withColumnRenamed("iter", "inner").join(true.withColumnRenamed("iter", "inner"), "inner", "left_semi")
     if bound.structural:
-        return keep.select(F.col("inner.iter").alias("iter"), F.col("inner.pos").alias("pos"), "pre", "val"), live
-    out = keep.join(bound.map, "inner").select(F.col("outer").alias("iter"), F.col("inner").alias("pos"), "pre", "val")
-    return out, live
+        return known(keep.select(F.col("inner.iter").alias("iter"), F.col("inner.pos").alias("pos"), "pre", "val"), what), live
+    outer = keep.withColumn("outer", F.lit(0).cast("long")) if c.top else keep.join(bound.map, "inner")
+    return known(outer.select(F.col("outer").alias("iter"), F.col("inner").alias("pos"), "pre", "val"), what), live
 
 
 def _filter(c, start, p):
@@ -266,7 +310,8 @@ def _element(c, tag, content):
 def _setop(c, op, a, b):
     x, live = compile_expr(a, c)
     y, live = compile_expr(b, replace(c, live=live))
-    return {"union": sequences.union, "intersect": sequences.intersect, "except": sequences.except_}[op](x, y), live
+    what = facts(x).beside(facts(y)) if op == "union" else facts(x)
+    return known({"union": sequences.union, "intersect": sequences.intersect, "except": sequences.except_}[op](x, y), what), live
 
 
 def _nodecmp(c, op, a, b):
@@ -309,8 +354,11 @@ def _call(c, name, args):
         true, live = truth_of(E("call", (name, args)), c)
         return sequences.truth_items(c.loop, true), live
     if name == "doc":
-        roots = c.live.persistent.where("level = 0").select("pre")
-        return c.loop.crossJoin(F.broadcast(roots) if c.live.single else roots).select("iter", F.col("pre").alias("pos"), "pre", F.lit(None).cast("string").alias("val")), c.live
+        store, what = c.live.parts(True)[0], Facts(frozenset({0}))
+        if p := c.live.profile:
+            what = Facts(frozenset({0}), p.roots.n if c.top else None, c.top, (p.roots.lo, p.roots.hi), p.roots.widest)
+        roots = store.between(what.span).where("level = 0").select("pre")
+        return known(paths.placed(c.loop.crossJoin(F.broadcast(roots) if c.live.single else roots)), what), c.live
     if name in ("count", "root", "name", "reverse", "head", "tail", "subsequence", "remove", "insert-before"):
         q, live = compile_expr(args[0], c)
         if name == "count":
@@ -319,18 +367,13 @@ def _call(c, name, args):
             return fn.root(q, live), live
         if name == "name":
             return fn.name(q, live), live
-        if name == "reverse":
-            return sequences.reverse(q), live
-        if name == "head":
-            return sequences.at(q, 1), live
-        if name == "tail":
-            return sequences.subsequence(q, 2), live
-        if name == "remove":
-            return sequences.remove(q, int(_literal(args[1]))), live
+        if name in ("reverse", "head", "tail", "remove"):
+            chosen = {"reverse": sequences.reverse, "head": lambda q: sequences.at(q, 1), "tail": lambda q: sequences.subsequence(q, 2), "remove": lambda q: sequences.remove(q, int(_literal(args[1])))}[name](q)
+            return known(chosen, facts(q)), live
         if name == "insert-before":
             new, live = compile_expr(args[2], replace(c, live=live))
             return sequences.insert_before(q, int(_literal(args[1])), new), live
-        return sequences.subsequence(q, *(int(_literal(a)) for a in args[1:])), live
+        return known(sequences.subsequence(q, *(int(_literal(a)) for a in args[1:])), facts(q)), live
     q, live = _atoms(args[0], c)
     if name in ("sum", "avg", "min", "max"):
         f = {"sum": fn.sum_, "avg": fn.avg, "min": lambda q, l: fn.extreme(q, l, True), "max": lambda q, l: fn.extreme(q, l, False)}[name]
@@ -372,7 +415,7 @@ def run(spark: SparkSession, query: str | E, live: Live | None = None, options:
         live = Live(spark.createDataFrame([], "frag long, pre long, size long, level int, kind string, prop string, parent long"))
     loop = scope.top(spark)
     q, live = compile_expr(parse(query) if isinstance(query, str) else query, Context(env or {}, loop, live, options))
-    return q.select(*SEQ_COLUMNS), live
+    return known(q.select(*SEQ_COLUMNS), facts(q)), live
 
 
 def evaluate(e: str, c: Context) -> tuple[DataFrame, Live]:
@@ -382,7 +425,7 @@ def evaluate(e: str, c: Context) -> tuple[DataFrame, Live]:
 
 def each(q: DataFrame, live: Live, name: str = "x", options: Options = Options()) -> Context:
     """A scope with one iteration an item of a top-level sequence."""
-    bound = scope.bind(q, options)
+    bound = scope.bind(scope.shared(q, options), options)
     return Context({name: bound.variable}, bound.loop, live, options, False)
 
 

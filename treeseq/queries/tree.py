@@ -238,7 +238,7 @@ def _number(spark, sf_dir, carrier, text, options=Options()):
 
 
 W1 = "SELECT CAST(1 AS BIGINT) AS pos, c_name AS val FROM customer WHERE c_custkey = 77"
-W1_TEXT = "doc('m')/regions/region/nation/customer[custkey='77']/name/text()"
+W1_TEXT = "for $c in doc('m')/regions/region/nation/customer[custkey='77'] return $c/name/text()"
 SETTINGS = {"none": NO_OPTIMISATION, "ranking": RANKING, "bundling": BUNDLING, "both": BOTH, "spark": Options()}
 
 

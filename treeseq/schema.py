@@ -11,7 +11,8 @@ likewise be any ordered value: only where a position is asked for it becomes a d
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
+from typing import NamedTuple
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -21,52 +22,133 @@ NODE_COLUMNS = ("frag", "pre", "size", "level", "kind", "prop", "parent")
 SEQ_COLUMNS = ("iter", "pos", "pre", "val")
 
 
+class Tag(NamedTuple):
+    """The elements of one name in a store: how many, least and greatest rank, widest subtree."""
+
+    n: int
+    lo: int
+    hi: int
+    widest: int
+
+
+class Profile(NamedTuple):
+    """What a store knows of itself: its names (null if there are too many to keep), its roots, the last rank and fragment."""
+
+    tags: dict[str, Tag] | None
+    roots: Tag
+    top: int
+    last_frag: int
+
+
+class Facts(NamedTuple):
+    """What is known of a sequence before it is computed. Unknown is null; a bound never cuts rows that are there.
+
+    parts: where its nodes lie (0 the store, k the k-th constructor's). rows: how many there are at most. apart: no node in two
+    iterations. span, widest: ranks of its stored nodes, and how wide their subtrees are at most.
+    """
+
+    parts: frozenset[int] | None = None
+    rows: int | None = None
+    apart: bool = False
+    span: tuple[int, int] | None = None
+    widest: int | None = None
+
+    def with_(self, **changes) -> Facts:
+        return self._replace(**changes)
+
+    def beside(self, other: Facts) -> Facts:
+        """Both sequences together."""
+        stored = [f for f in (self, other) if f.parts is None or 0 in f.parts]
+        spans, widths = [f.span for f in stored], [f.widest for f in stored]
+        return Facts(
+            None if self.parts is None or other.parts is None else self.parts | other.parts,
+            None if self.rows is None or other.rows is None else self.rows + other.rows,
+            False,
+            None if None in spans or not spans else (min(x[0] for x in spans), max(x[1] for x in spans)),
+            None if None in widths or not widths else max(widths),
+        )
+
+
+def facts(df: DataFrame) -> Facts:
+    return df.__dict__.get("_facts", Facts())
+
+
+def known(df: DataFrame, what: Facts) -> DataFrame:
+    """df with what is known of it; a derived frame knows nothing until it is told."""
+    df.__dict__["_facts"] = what
+    return df
+
+
+class Part(NamedTuple):
+    """Nodes that no step leaves: the store, or what one constructor made."""
+
+    nodes: DataFrame
+    single: bool
+    profile: Profile | None = None
+
+    def tag(self, axis: str, name: str) -> Tag | None:
+        """Bounds of a named element test; null if there are none to be had."""
+        if self.profile is None or self.profile.tags is None or axis == "attribute" or name == "*" or name.endswith("()"):
+            return None
+        return self.profile.tags.get(name, Tag(0, 0, -1, 0))
+
+    def between(self, span: tuple[int, int] | None) -> DataFrame:
+        """Nodes in a range of ranks: the store is sorted by them, so row groups outside are not read."""
+        if self.profile is None or span is None:
+            return self.nodes
+        return self.nodes.where((F.col("pre") >= span[0]) & (F.col("pre") <= span[1]))
+
+
 @dataclass(frozen=True)
 class Live:
     """Persistent nodes and the parts that constructors added; never united before a step asks for it.
 
     single: whether the persistent nodes are one huge tree (then ranges of ranks, not fragments, spread a join).
-    top: the rank up to which ranks are taken, as far as it is known without looking.
+    profile: what the store knows of itself, if it does.
     """
 
     persistent: DataFrame
     deltas: tuple[DataFrame, ...] = field(default=())
     single: bool = False
+    profile: Profile | None = None
 
-    def parts(self, split: bool) -> list[tuple[DataFrame, bool]]:
-        """(nodes, one huge tree?) of each part; without splitting, one union."""
+    def parts(self, split: bool, only: frozenset[int] | None = None) -> list[Part]:
+        """The parts a sequence can have nodes in; without splitting, one union, of which nothing is known beforehand."""
         if split or not self.deltas:
-            return [(self.persistent, self.single), *((d, False) for d in self.deltas)]
+            every = [Part(self.persistent, self.single, self.profile), *(Part(d, False) for d in self.deltas)]
+            return [p for i, p in enumerate(every) if only is None or i in only] or every[:1]
         whole = self.persistent.select(*NODE_COLUMNS)
         for d in self.deltas:
             whole = whole.unionAll(d.select(*NODE_COLUMNS))
-        return [(whole, self.single)]
+        return [Part(whole, self.single)]
 
     def extend(self, delta: DataFrame) -> Live:
-        return Live(self.persistent, (*self.deltas, delta), self.single)
+        return replace(self, deltas=(*self.deltas, delta))
 
 
 @dataclass(frozen=True)
 class Options:
     """Variants of every rule.
 
-    numbering: rank, arith, twopass, struct, ordered_id. concat: rank, arith. path: bundled, stepwise, backward, pruned.
-    split: keep constructed nodes apart in steps. sizes: exact, slot. join: auto, frag, dyadic, broadcast.
+    numbering: rank, arith, twopass, struct, ordered_id. concat: rank, arith. path: bundled, stepwise, backward, pruned, cost.
+    split: keep constructed nodes apart in steps. sizes: exact, slot. join: auto, frag, dyadic, broadcast. share: write what a
+    loop runs over once, instead of planning it again for the variable, the scope map and the loop.
     """
 
     numbering: str = "struct"
     concat: str = "rank"
-    path: str = "bundled"
+    path: str = "cost"
     split: bool = True
     sizes: str = "exact"
     join: str = "auto"
+    share: bool = True
 
 
 #: The paper's four settings.
-NO_OPTIMISATION = Options("arith", "arith", "stepwise", sizes="slot")
-RANKING = Options("rank", "rank", "stepwise")
-BUNDLING = Options("arith", "arith", "bundled", sizes="slot")
-BOTH = Options("rank", "rank", "bundled")
+NO_OPTIMISATION = Options("arith", "arith", "stepwise", sizes="slot", share=False)
+RANKING = Options("rank", "rank", "stepwise", share=False)
+BUNDLING = Options("arith", "arith", "bundled", sizes="slot", share=False)
+BOTH = Options("rank", "rank", "bundled", share=False)
 
 
 def seq(df: DataFrame) -> DataFrame:

@@ -5,11 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..schema import NODE, Live
+from ..schema import NODE, Live, Profile, Tag
 from ..session import place
 from . import encode
 
-_saved: dict[tuple[str, str, str], str] = {}
+_saved: dict[tuple[str, str, str], tuple[str, Profile]] = {}
+#: Names that a profile keeps on the driver; a store with more of them goes without.
+NAMES = 10_000
 
 
 def save_nodes(nodes: DataFrame, path: str) -> None:
@@ -18,8 +20,18 @@ def save_nodes(nodes: DataFrame, path: str) -> None:
     nodes.repartitionByRange(n, "frag", "pre").sortWithinPartitions("frag", "pre").write.mode("overwrite").parquet(path)
 
 
-def load_nodes(spark: SparkSession, path: str, single: bool = False) -> Live:
-    return Live(spark.read.schema(NODE).parquet(path), single=single)
+def profile_of(nodes: DataFrame) -> Profile:
+    """One pass over a store. Names are counted first, so what comes to the driver is bounded by NAMES."""
+    rooted = F.when(F.col("level") == 0, F.col("pre"))
+    one = nodes.agg(F.max(F.col("pre") + F.col("size")).alias("top"), F.max("frag").alias("frag"), F.count(rooted).alias("n"), F.min(rooted).alias("lo"), F.max(rooted).alias("hi"), F.max(F.when(F.col("level") == 0, F.col("size"))).alias("w")).first()
+    found = nodes.where("kind = 'elem'").groupBy("prop").agg(F.count("*").alias("n"), F.min("pre").alias("lo"), F.max("pre").alias("hi"), F.max("size").alias("w")).limit(NAMES + 1).collect()
+    tags = {r.prop: Tag(r.n, r.lo, r.hi, r.w) for r in found} if len(found) <= NAMES else None
+    none = lambda x: -1 if x is None else x
+    return Profile(tags, Tag(one.n, one.lo or 0, none(one.hi), one.w or 0), none(one.top), none(one.frag))
+
+
+def load_nodes(spark: SparkSession, path: str, single: bool = False, profile: Profile | None = None) -> Live:
+    return Live(spark.read.schema(NODE).parquet(path), single=single, profile=profile)
 
 
 def live(spark: SparkSession, sf_dir: str, carrier: str) -> Live:
@@ -28,8 +40,8 @@ def live(spark: SparkSession, sf_dir: str, carrier: str) -> Live:
     if key not in _saved:
         path = place(spark, f"store-{carrier}")
         save_nodes(encode.CARRIERS[carrier](spark, sf_dir), path)
-        _saved[key] = path
-    return load_nodes(spark, _saved[key], carrier == "market")
+        _saved[key] = path, profile_of(spark.read.schema(NODE).parquet(path))
+    return load_nodes(spark, _saved[key][0], carrier == "market", _saved[key][1])
 
 
 def xml_files(spark: SparkSession, path: str, row_tag: str) -> DataFrame:
