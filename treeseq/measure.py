@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .schema import Live
+from .session import SHARED
 
 
 def timeit(make, warm: int = 1, runs: int = 3) -> float:
@@ -23,18 +24,26 @@ def timeit(make, warm: int = 1, runs: int = 3) -> float:
     return sum(spent) / runs
 
 
-def node_accesses(df: DataFrame, marker: str = "kind") -> int:
-    """Reads of the node relation in the optimised plan: leaves whose output has node columns; what a constructor has cut is a
-    relation of its own and counts as well."""
-    return _leaves(df._jdf.queryExecution().optimizedPlan(), marker)
+def node_accesses(df: DataFrame) -> int:
+    """Reads of the node relation in the optimised plan: leaves whose output has node columns. What a constructor has written is
+    a relation of its own and counts as well; for what a loop shares, the reads that made it count, once."""
+    return _leaves(df._jdf.queryExecution().optimizedPlan(), set())
 
 
-def _leaves(plan, marker: str) -> int:
+def _leaves(plan, seen: set[str]) -> int:
     children = plan.children()
-    if children.isEmpty():
-        text = plan.toString()
-        return int(bool(re.search(r"^Relation \[.*\b(pre|frag|parent|level|kind|prop)#", text)))
-    return sum(_leaves(children.apply(i), marker) for i in range(children.size()))
+    if not children.isEmpty():
+        return sum(_leaves(children.apply(i), seen) for i in range(children.size()))
+    text = plan.toString()
+    if not text.startswith("Relation ["):
+        return 0
+    path = plan.relation().location().rootPaths().head().toString().rsplit("/", 1)[-1]
+    if made := SHARED.get(path):
+        if path in seen:
+            return 0
+        seen.add(path)
+        return _leaves(made._jdf.queryExecution().optimizedPlan(), seen)
+    return int(bool(re.search(r"\b(pre|frag|parent|level|kind|prop)#", text)))
 
 
 def plan_shape(df: DataFrame) -> dict[str, int]:

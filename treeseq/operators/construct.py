@@ -35,28 +35,30 @@ def items_of(q: DataFrame) -> DataFrame:
     return merged.select("iter", "pre", "text", (F.row_number().over(Window.partitionBy("iter").orderBy("_p")) - 1).cast("long").alias("item"))
 
 
-def subtrees(items: DataFrame, what: Facts, live: Live, options: Options) -> DataFrame:
-    """Nodes below and at each node item, kept per item (the same node twice gives two copies)."""
+def subtrees(items: DataFrame, what: Facts, live: Live, options: Options) -> tuple[DataFrame, DataFrame]:
+    """Nodes below and at each node item, kept per item (the same node twice gives two copies); and each item's width."""
     keyed = known(items.where("pre IS NOT NULL").select(F.struct("iter", "item").alias("iter"), "pre"), what)
-    out = None
+    out = widths = None
     for part in live.parts(options.split, what.parts):
-        found, _ = paths.below(keyed, part, options)
+        found, tops = paths.below(keyed, part, options)
+        tops = tops.select("iter.iter", "iter.item", F.col("c_size").alias("width"))
+        widths = tops if widths is None else widths.unionAll(tops)
         found = found.select("iter.iter", "iter.item", F.col("c_pre").alias("top"), F.col("c_level").alias("top_level"), F.col("c_size").alias("width"), "pre", "size", "level", "kind", "prop", "parent")
         out = found if out is None else out.unionAll(found)
-    return out
+    return out, widths
 
 
 def element(tag: str, q: DataFrame, loop: DataFrame, live: Live, options: Options = Options()) -> tuple[DataFrame, Live]:
     """One root in each iteration of the loop, content or not. Returns the roots as a sequence, and the nodes with the new ones.
 
     exact: an item starts where the one before it ends. slot: every item has a slot as wide as the widest subtree of this
-    call, so starts are arithmetic, and roots are as large as their slots. New nodes are cut in the shared folder: later steps
-    and the serialiser read them again, and must find the same ranks.
+    call, so starts are arithmetic, and roots are as large as their slots. Written once in the shared folder: the list of
+    items, the numbered roots, and the new nodes, as later steps and the serialiser must find the same ranks.
     """
     items = cut(items_of(q), "items")
-    copies = cut(subtrees(items, facts(q).with_(rows=items.count()), live, options), "copies")
+    copies, widths = subtrees(items, facts(q).with_(rows=items.count()), live, options)
     # text items are nodes of size 0
-    tops = items.where("pre IS NULL").select("iter", "item", F.lit(0).cast("long").alias("width")).unionAll(copies.where("pre = top").select("iter", "item", "width"))
+    tops = items.where("pre IS NULL").select("iter", "item", F.lit(0).cast("long").alias("width")).unionAll(widths)
     by_item = Window.partitionBy("iter").orderBy("item").rowsBetween(Window.unboundedPreceding, -1)
     if options.sizes == "slot":
         widest = F.broadcast(tops.agg(F.coalesce(F.max("width"), F.lit(0)).alias("w")))
@@ -71,7 +73,9 @@ def element(tag: str, q: DataFrame, loop: DataFrame, live: Live, options: Option
     else:
         roots = numbering.numbered_sums(roots, ["iter"], F.col("size") + 1, "no", "before")
     free = F.broadcast(next_rank(live))
-    roots = cut(roots.crossJoin(free).select("iter", "size", (F.col("free") + F.col("before")).alias("root"), (F.col("free_frag") + F.col("no")).alias("frag")), "roots")
+    roots = roots.crossJoin(free).select("iter", "size", (F.col("free") + F.col("before")).alias("root"), (F.col("free_frag") + F.col("no")).alias("frag"))
+    if options.numbering in ("rank", "arith"):  # else their numbers are written already
+        roots = cut(roots, "roots")
     at = placed.select("iter", "item", "start").join(roots.select("iter", "root", "frag"), "iter")
     null = F.lit(None).cast("long")
     new = roots.select("frag", F.col("root").alias("pre"), "size", F.lit(0).alias("level"), F.lit("elem").alias("kind"), F.lit(tag).alias("prop"), null.alias("parent"))

@@ -44,7 +44,15 @@ def place(spark: SparkSession, name: str) -> str:
     return path
 
 
+#: Plans behind the last domains that loops share, by the name of their folder: for measures only.
+SHARED: dict[str, DataFrame] = {}
+
+
 def cut(df: DataFrame, name: str = "cut") -> DataFrame:
     path = place(df.sparkSession, name)
     df.write.parquet(path)
+    if name == "domain":
+        SHARED[path.rsplit("/", 1)[-1]] = df
+        while len(SHARED) > 256:
+            del SHARED[next(iter(SHARED))]
     return df.sparkSession.read.schema(df.schema).parquet(path)
