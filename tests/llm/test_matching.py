@@ -110,36 +110,76 @@ def test_licences_of_the_given_tables(spark):
     assert sum(r.origin == "header" for r in rows.values()) > 3
 
 
-def scene(rng, side=8):
-    return rng.normal(size=side * side).astype(float)
+def linked_by_brute_force(rasters, side, zoom):
+    """Every pair of images, every pair of keypoints: components by the definition of a link, without tables."""
+    m = media_match
+    a = m.stretched(np.array(rasters, np.float32).reshape(-1, side, side))
+    n, x, y, angle, level, words, near, far = m.keypoints(m.resize(a, side * zoom, side * zoom))
+    small = np.rint(255 * (a if side <= m.THUMB else m.resize(a, m.THUMB, m.THUMB))).astype(np.uint8).astype(np.float32)
+    place, parent = m.pack_place(x, y, angle, level), list(range(len(a)))
+    bits = lambda v: np.bitwise_count(v.view(np.uint64))
+
+    def top(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for i in np.flatnonzero(level == 0):
+        met = (words == words[i]).any(1) & (bits(near ^ near[i]) <= m.NEAR_BITS) & (bits(far ^ far[i]) <= m.FAR_BITS) & (n != n[i])
+        for j in np.flatnonzero(met):
+            one, two = (i, j) if level[j] or n[i] < n[j] else (j, i)
+            if m.agrees(small[n[one]][None], small[n[two]][None], place[[one]], place[[two]])[0]:
+                u, v = sorted((top(n[i]), top(n[j])))
+                parent[v] = u
+    return [top(i) for i in range(len(a))]
+
+
+def pictures(spark, data):
+    return spark.createDataFrame([(i, None if a is None else [float(v) for v in np.asarray(a).ravel()]) for i, a in data], "image_id long, pixels array<double>").withColumn("place", F.lit(1))
+
+
+@pytest.mark.parametrize("few", [2, 10**6])
+def test_media_components_equal_brute_force(spark, few):
+    """few=2 sends nearly all copies through the way for common words, the other none."""
+    rng = np.random.default_rng(8)
+    base = [rng.normal(size=64) for _ in range(40)]
+    data = base + [base[i % 12] + rng.normal(size=64) * (0.05 + 0.02 * (i % 9)) for i in range(120)] + [np.rot90(base[3].reshape(8, 8)).ravel(), base[5] * 3 - 1]
+    want = linked_by_brute_force(np.array(data, np.float32).tolist(), 8, 4)
+    got = {r.image_id: r.component_id for r in media_match.match(pictures(spark, enumerate(data)), 8, few=few).collect()}
+    assert [got[i] for i in range(len(data))] == want and len(set(want)) < 45
 
 
 def test_edited_copies_are_found_and_others_are_not(spark):
+    """300 rasters as the registered query sees them: what share of each kind of edit is linked, and nothing else."""
     rng = np.random.default_rng(6)
-    side = 32
-    rows = []
-    for k in range(30):
-        big = media_match.resize(rng.normal(size=(1, 12, 12)), 40, 40)[0]
-        rows += [(10 * k, big[4:36, 4:36]), (10 * k + 1, 0.6 * big[4:36, 4:36] + 2 + rng.normal(size=(32, 32)) * 0.01), (10 * k + 2, big[7:39, 6:38])]
-    rows += [(9001, rows[0][1])]
-    data = [(i, [float(v) for v in a.ravel()]) for i, a in rows] + [(9002, None), (9003, []), (9004, [1.0] * side * side), (9004, [1.0] * side * side), (9005, [1.0, None])]
-    df = spark.createDataFrame(data, "image_id long, pixels array<double>").withColumn("point", F.lit(1))
-    got = {r.image_id: r for r in media_match.match(df, side, 2).collect()}
-    brightened = sum(got[10 * k + 1].component_id == 10 * k for k in range(30))
-    cropped = sum(got[10 * k + 2].component_id == 10 * k for k in range(30))
-    assert brightened >= 28 and cropped >= 24
-    assert len({got[10 * k].component_id for k in range(30)}) == 30 and got[9001].component_id == 0
-    assert all(got[i].component_id == i for i in (9002, 9004, 9005))
-    assert media_match.match(df.limit(0), side).count() == 0
-
-
-def test_common_words_link_without_all_pairs(spark):
-    rng = np.random.default_rng(8)
-    base = media_match.resize(rng.normal(size=(1, 10, 10)), 24, 24)[0]
-    data = [(i, [float(v) for v in (base + rng.normal(size=base.shape) * 0.004).ravel()]) for i in range(120)]
-    df = spark.createDataFrame(data, "image_id long, pixels array<double>")
-    got = Counter(r.component_id for r in media_match.match(df, 24, 2, few=4).collect())
-    assert got[0] >= 115
+    base = rng.normal(size=(300, 8, 8))
+    large = media_match.resize(base, 64, 64)
+    kinds = {"equal": base, "brighter": 0.6 * base + 2, "noise": base + rng.normal(size=base.shape) * 0.1, "turned": np.rot90(base, 1, (1, 2)), "upside down": np.rot90(base, 2, (1, 2)), "cropped 3": media_match.resize(large[:, 3:61, 3:61], 8, 8), "cropped 4": media_match.resize(large[:, 4:60, 4:60], 8, 8)}
+    data = list(enumerate(base)) + [(1000 * k + i, a) for k, edits in enumerate(kinds.values(), 1) for i, a in enumerate(edits)]
+    got = {r.image_id: r.component_id for r in media_match.match(pictures(spark, data), 8).collect()}
+    assert all(c % 1000 == i % 1000 for i, c in got.items())
+    share = {kind: sum(got[1000 * k + i] == i for i in range(300)) / 300 for k, kind in enumerate(kinds, 1)}
+    assert all(share[k] >= 0.99 for k in ("equal", "brighter", "noise", "turned", "upside down")), share
+    assert share["cropped 3"] >= 0.9 and share["cropped 4"] >= 0.7, share
+
+
+def test_cropped_pictures_of_more_pixels(spark):
+    """More pixels hold more: crops of rasters of 24 by 24."""
+    rng = np.random.default_rng(7)
+    base = media_match.resize(rng.normal(size=(100, 12, 12)), 24, 24)
+    large = media_match.resize(base, 96, 96)
+    crops = media_match.resize(large[:, 6:90, 6:90], 24, 24)
+    got = {r.image_id: r.component_id for r in media_match.match(pictures(spark, [*enumerate(base), *((1000 + i, a) for i, a in enumerate(crops))]), 24, 2).collect()}
+    assert sum(got[1000 + i] == i for i in range(100)) >= 90 and all(c % 1000 == i % 1000 for i, c in got.items())
+
+
+def test_odd_pictures(spark):
+    flat = [1.0] * 64
+    data = [(1, None), (2, []), (3, flat), (3, flat), (4, flat), (5, [1.0, None]), (None, flat), (None, None)]
+    df = spark.createDataFrame(data, "image_id long, pixels array<double>").withColumn("word", F.lit("clash"))
+    got = Counter((r.image_id, r.component_id, r.n_images) for r in media_match.match(df, 8).collect())
+    assert got == Counter({(1, 1, 2): 1, (2, 2, 1): 1, (3, 3, 4): 2, (4, 3, 4): 1, (5, 5, 1): 1, (None, 3, 4): 1, (None, 1, 2): 1})
+    assert media_match.match(df.limit(0), 8).count() == 0
 
 
 @pytest.fixture(scope="module")

@@ -1,18 +1,20 @@
 """Media columns: local image descriptors find cropped or edited copies.
 
-1. Images are grey rasters. In a pyramid of SCALES every local maximum of the corner response becomes a keypoint, oriented by
-   the centroid of its surroundings and described by 128 binary tests whose points turn with it.
-2. Hamming tables: each descriptor is cut into four words; keypoints of two images meet if one word agrees (any distance
-   up to 3 is certain to agree in one).
-3. Consensus: a meeting of two keypoints proposes a turn, a ratio and a shift; a pair of images is a link if at least VOTES
-   distinct keypoints propose one cell of two overlapping grids of such transforms.
-
-Equal rasters are one image from the start. A word that few images hold gives all its pairs. One that many hold (flat or very
-common surroundings) gives each image's pairs with its neighbours in two orders and with the first, never all; what such a
-word joins is a chain of checked links, and components are what the operator returns.
-
-Defined results: a null, empty or ragged raster, and one too small for a keypoint, is linked with its equals only; repeated
-rows are one component; an empty table gives no rows; other columns are ignored.
+1. Images are grey rasters, enlarged to a working size. In a pyramid of SCALES every local maximum of the corner response is a
+   keypoint, oriented by the centroid of its surroundings; 125 binary tests near it and 64 further out turn with it.
+2. Hamming tables: the near bits are five words, each a table. A keypoint of one image at full size meets one of another at any
+   scale if a word agrees (near bits at most 4 apart are certain to), and is kept if NEAR_BITS and FAR_BITS bound the distances
+   of 64 near and 64 far bits. A copy cropped and enlarged again is met by its own shrunken keypoints.
+3. Consensus: a meeting proposes a turn, a ratio and a shift. Images link if, laid over each other by it, their cells agree:
+   Fisher's transform of their correlation, by the share of the first that is covered (at least
+   OVERLAP), reaches AGREE: a correlation of 0.69 if all is covered, 0.94 for a half.
+
+Equal rasters are one image from the start. A word of up to `few` rows gives all its meetings. A commoner one gives those with two
+of its rows first; when links so far are components, those between different components, all of them: what is left out lies
+inside a component already, and components are what is returned. No link between two of them is lost.
+
+Defined results: a null, empty or ragged raster, and one without a keypoint, is linked with its equals only; repeated rows are one
+component; a row without image_id gets the component of its equals, or null; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -20,19 +22,29 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import common
 from .components import label_components
 
-SCALES = (1.0, 0.7071, 0.5)
-#: Least relative corner response, half widths of the suppression and of the patch, votes a link needs, images that share a word pairwise.
-RESPONSE, NEAR, PATCH, VOTES, FEW = 0.02, 2, 7, 5, 24
-WORDS = 4
+SCALES = (1.0, 0.87, 0.76, 0.66)
+#: Least relative corner response, half widths of suppression, border, near and far patch.
+RESPONSE, NEAR, MARGIN, PATCH, AROUND = 0.02, 1, 3, 9, 20
+WORDS, WIDTH = 5, 25
+#: Bits that a meeting may differ in, of 64 near and 64 far ones; what cells must agree to; rows of a word that all meet.
+NEAR_BITS, FAR_BITS, AGREE, OVERLAP, FEW = 6, 12, 0.85, 0.35, 32
+#: Cells a side when images are laid over each other; pixels a side kept for it.
+GRID, THUMB = 16, 16
 _rng = np.random.default_rng(20)
-#: Two points a test, inside the patch.
-TESTS = np.clip(_rng.normal(0, PATCH / 2.2, (32 * WORDS, 4)), -PATCH + 1, PATCH - 1).astype(np.float32)
+
+
+def _tests(n: int, radius: int) -> np.ndarray:
+    """Two points a test, around the keypoint."""
+    return np.clip(_rng.normal(0, radius / 2, (n, 4)), -radius + 1, radius - 1).astype(np.float32)
+
+
+TESTS = np.concatenate([_tests(WORDS * WIDTH, PATCH), _tests(64, AROUND)])
 
 
 def smooth(a: np.ndarray) -> np.ndarray:
@@ -64,13 +76,26 @@ def corner_response(a: np.ndarray) -> np.ndarray:
     return xx * yy - xy * xy - 0.05 * (xx + yy) ** 2
 
 
+def lerp(a: np.ndarray, n: np.ndarray, y: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """Values of rasters n at broken places, the border repeated."""
+    h, w = a.shape[1:]
+    y, x = np.clip(y, 0, h - 1.001), np.clip(x, 0, w - 1.001)
+    iy, ix = y.astype(np.int32), x.astype(np.int32)
+    fy, fx = (y - iy).astype(np.float32), (x - ix).astype(np.float32)
+    at = (n * h + iy) * w + ix
+    flat = a.reshape(-1)
+    top = flat[at] * (1 - fx) + flat[at + 1] * fx
+    return top * (1 - fy) + (flat[at + w] * (1 - fx) + flat[at + w + 1] * fx) * fy
+
+
 def keypoints(images: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(image, x, y, angle, scale, words) of a batch of equal-sized rasters; x and y in the full raster."""
+    """(image, x, y, angle, scale number, words, near bits, far bits) of a batch of equal-sized rasters; x, y as shares of a side."""
     out = []
-    turns = None
-    for scale in SCALES:
-        h, w = (max(2 * PATCH + 3, round(n * scale)) for n in images.shape[1:])
-        a = smooth(images if scale == 1 else resize(images, h, w))
+    disc = np.mgrid[-PATCH : PATCH + 1, -PATCH : PATCH + 1].reshape(2, -1)
+    disc = disc[:, (disc**2).sum(0) <= PATCH * PATCH]
+    for level, scale in enumerate(SCALES):
+        h, w = (max(2 * MARGIN + 3, round(n * scale)) for n in images.shape[1:])
+        a = smooth(smooth(smooth(images if scale == 1 else resize(images, h, w)))).astype(np.float32)
         r = corner_response(a)
         peak = r.copy()
         for dy in range(-NEAR, NEAR + 1):
@@ -79,104 +104,189 @@ def keypoints(images: np.ndarray) -> tuple[np.ndarray, ...]:
                     peak = np.maximum(peak, np.roll(r, (dy, dx), (1, 2)))
         best = r.max(axis=(1, 2), keepdims=True)
         inside = np.zeros(r.shape[1:], bool)
-        inside[PATCH:-PATCH, PATCH:-PATCH] = True
-        n, y, x = np.nonzero((r >= peak) & (r > RESPONSE * best) & (best > 1e-9) & inside)
-        span = np.arange(-PATCH, PATCH + 1)
-        disc = (span[:, None] ** 2 + span**2 <= PATCH * PATCH).astype(np.float32)
-        for lo in range(0, len(n), 20_000):
-            nn, yy, xx = n[lo : lo + 20_000], y[lo : lo + 20_000], x[lo : lo + 20_000]
-            patch = a[nn[:, None, None], yy[:, None, None] + span[:, None], xx[:, None, None] + span] * disc
-            patch = patch - patch.mean(axis=(1, 2), keepdims=True) * 0
-            angle = np.arctan2((patch * span[:, None]).sum((1, 2)), (patch * span).sum((1, 2)))
+        inside[MARGIN:-MARGIN, MARGIN:-MARGIN] = True
+        n, y, x = np.nonzero((r >= peak) & (r > RESPONSE * best) & (best > 1e-12) & inside)
+        # the peak of a parabola through each maximum and its neighbours: places finer than a pixel
+        bend = lambda low, high: np.clip((high - low) / np.maximum(2 * (2 * r[n, y, x] - low - high), 1e-12), -0.5, 0.5)  # noqa: B023, E731
+        fy, fx = y + bend(r[n, y - 1, x], r[n, y + 1, x]), x + bend(r[n, y, x - 1], r[n, y, x + 1])
+        for lo in range(0, len(n), 4000):
+            nn, yy, xx = (v[lo : lo + 4000] for v in (n, fy, fx))
+            patch = lerp(a, nn[:, None], yy[:, None] + disc[0], xx[:, None] + disc[1])
+            angle = np.arctan2((patch * disc[0]).sum(1), (patch * disc[1]).sum(1))
             c, s = np.cos(angle)[:, None], np.sin(angle)[:, None]
-            read = lambda px, py: a[nn[:, None], np.clip(np.rint(yy[:, None] + px * s + py * c).astype(int), 0, h - 1), np.clip(np.rint(xx[:, None] + px * c - py * s).astype(int), 0, w - 1)]  # noqa: B023, E731
+            read = lambda px, py: lerp(a, nn[:, None], yy[:, None] + px * s + py * c, xx[:, None] + px * c - py * s)  # noqa: B023, E731
             bits = read(TESTS[:, 0], TESTS[:, 1]) < read(TESTS[:, 2], TESTS[:, 3])
-            words = np.packbits(bits, axis=1).view(">u4").astype(np.int64)
-            out.append((nn, (xx + 0.5) * images.shape[2] / w, (yy + 0.5) * images.shape[1] / h, angle, np.full(len(nn), scale), words))
+            near = bits[:, : WORDS * WIDTH]
+            words = near.reshape(-1, WORDS, WIDTH) @ (1 << np.arange(WIDTH, dtype=np.int64))
+            long = lambda b: np.packbits(b, axis=1).view(">u8")[:, 0].astype(np.uint64).view(np.int64)
+            out.append((nn, (xx + 0.5) / w, (yy + 0.5) / h, angle, np.full(len(nn), level), words, long(near[:, ::2]), long(bits[:, WORDS * WIDTH :])))
     if not out:
-        return np.zeros(0, int), *(np.zeros(0) for _ in range(4)), np.zeros((0, WORDS), np.int64)
-    return tuple(np.concatenate([o[i] for o in out]) for i in range(6))
+        return (np.zeros(0, int), *(np.zeros(0) for _ in range(3)), np.zeros(0, int), np.zeros((0, WORDS), np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64))
+    return tuple(np.concatenate([o[i] for o in out]) for i in range(8))
+
+
+def pack_place(x: np.ndarray, y: np.ndarray, angle: np.ndarray, level: np.ndarray) -> np.ndarray:
+    """A keypoint's place in one long: 15 bits each for x and y, 16 for the angle, 8 for the scale."""
+    fixed = lambda v, b: np.clip(np.floor(v * (1 << b)), 0, (1 << b) - 1).astype(np.int64)
+    return fixed(x, 15) << 40 | fixed(y, 15) << 24 | fixed(np.mod(angle / (2 * np.pi), 1), 16) << 8 | level
+
 
+def unpack_place(p: np.ndarray) -> tuple[np.ndarray, ...]:
+    return ((p >> 40) & 0x7FFF) / 32768.0, ((p >> 24) & 0x7FFF) / 32768.0, ((p >> 8) & 0xFFFF) * (2 * np.pi / 65536), p & 0xFF
 
-POINTS = pa.schema([("image_id", pa.int64()), ("fp", pa.binary()), ("n_points", pa.int64()), ("point", pa.int32()), ("x", pa.float64()), ("y", pa.float64()), ("angle", pa.float64()), ("scale", pa.float64()), *((f"w{i}", pa.int64()) for i in range(WORDS))])
-POINTS_DDL = "image_id long, fp binary, n_points long, point int, x double, y double, angle double, scale double, " + ", ".join(f"w{i} long" for i in range(WORDS))
+
+def agreement(one: np.ndarray, two: np.ndarray, p: np.ndarray, q: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Correlation of two images' cells, the second laid over the first as its keypoint q on p; and the share that is covered."""
+    (x1, y1, t1, _), (x2, y2, t2, level) = unpack_place(p), unpack_place(q)
+    ratio, turn = 1 / np.array(SCALES)[level], t2 - t1
+    c, s = (ratio * np.cos(turn))[:, None], (ratio * np.sin(turn))[:, None]
+    g = (np.arange(GRID) + 0.5) / GRID
+    gy, gx = (v.ravel() for v in np.meshgrid(g, g, indexing="ij"))
+    dx, dy = gx - x1[:, None], gy - y1[:, None]
+    u, v = x2[:, None] + c * dx - s * dy, y2[:, None] + s * dx + c * dy
+    n, side = np.arange(len(p))[:, None], one.shape[1]
+    inside = (u >= 0) & (u <= 1) & (v >= 0) & (v <= 1)
+    a = lerp(one, n, np.broadcast_to(gy * side - 0.5, u.shape), np.broadcast_to(gx * side - 0.5, u.shape))
+    side = two.shape[1]
+    b = lerp(two, n, v * side - 0.5, u * side - 0.5)
+    k = np.maximum(inside.sum(1), 1)
+    a, b = (np.where(inside, z - (np.where(inside, z, 0).sum(1) / k)[:, None], 0) for z in (a, b))
+    return (a * b).sum(1) / np.sqrt(np.maximum((a * a).sum(1) * (b * b).sum(1), 1e-12)), inside.mean(1)
+
+
+def agrees(one: np.ndarray, two: np.ndarray, p: np.ndarray, q: np.ndarray) -> np.ndarray:
+    """The less is covered, the more of it must agree: Fisher's transform of the correlation, by the share."""
+    r, share = agreement(one, two, p, q)
+    return (np.arctanh(np.clip(r, -0.999, 0.999)) * share >= AGREE) & (share >= OVERLAP)
+
+
+def stretched(pixels: np.ndarray) -> np.ndarray:
+    """Rasters between 0 and 1, whatever their brightness and contrast."""
+    a = np.nan_to_num(pixels, nan=0.0, posinf=0.0, neginf=0.0)
+    low, high = a.min(axis=(1, 2), keepdims=True), a.max(axis=(1, 2), keepdims=True)
+    return (a - low) / np.maximum(high - low, 1e-12)
+
+
+def _whole(p: list | None, side: int) -> bool:
+    return p is not None and len(p) == side * side and None not in p
+
+
+PRINTS = pa.schema([("image_id", pa.int64()), ("fp", pa.binary()), ("pixels", pa.list_(pa.float32()))])
+
+
+def fingerprints(images: DataFrame, side: int) -> DataFrame:
+    """Each image with a fingerprint of its pixels; pixels are kept if they make a raster."""
+
+    def work(batches):
+        for b in batches:
+            pixels = b.column(1).to_pylist()
+            raw = [np.asarray([np.nan if v is None else v for v in p or []], np.float32).tobytes() + bytes([p is None]) for p in pixels]
+            yield common.batch(PRINTS, b.column(0).cast(pa.int64()), [xxhash.xxh3_128_digest(r) for r in raw], [p if _whole(p, side) else None for p in pixels])
+
+    return images.select("image_id", "pixels").mapInArrow(work, "image_id long, fp binary, pixels array<float>")
+
+
+POINTS = pa.schema([("image", pa.int64()), ("n_points", pa.int32()), ("thumb", pa.binary()), ("place", pa.int64()), ("near", pa.int64()), ("far", pa.int64()), ("words", pa.list_(pa.int32()))])
 
 
 def points_table(images: DataFrame, side: int, zoom: int) -> DataFrame:
-    """Rows of keypoints, and one row an image (point null) with its fingerprint."""
+    """Rows of keypoints, and one row an image (place null) with its small raster and the number of its points at full size."""
 
     def work(batches):
         for b in batches:
-            ids, pixels = b.column(0).to_pylist(), b.column(1).to_pylist()
+            ids = b.column(0).to_numpy()
             for lo in range(0, len(ids), 256):
-                part = pixels[lo : lo + 256]
-                good = [i for i, p in enumerate(part) if p is not None and len(p) == side * side and None not in p]
-                raw = [np.asarray([np.nan if v is None else v for v in p or []], np.float32).tobytes() for p in part]
-                rows = [(ids[lo + i], xxhash.xxh3_128_digest(raw[i]), 0, None, None, None, None, None, *[None] * WORDS) for i in range(len(part))]
-                if good:
-                    a = np.array([part[i] for i in good], np.float32).reshape(-1, side, side)
-                    a = np.nan_to_num(a, nan=0.0, posinf=0.0, neginf=0.0)
-                    low, high = a.min(axis=(1, 2), keepdims=True), a.max(axis=(1, 2), keepdims=True)
-                    a = resize((a - low) / np.maximum(high - low, 1e-12), side * zoom, side * zoom)
-                    n, x, y, angle, scale, words = keypoints(a)
-                    count = np.bincount(n, minlength=len(good))
-                    for j, i in enumerate(good):
-                        rows[i] = (*rows[i][:2], int(count[j]), *rows[i][3:])
-                    if len(n):
-                        owner = np.array(good)[n]
-                        yield common.batch(POINTS, np.array([ids[lo + i] for i in range(len(part))], dtype=object)[owner].tolist(), [rows[i][1] for i in owner], [None] * len(n), np.arange(len(n), dtype=np.int32), x, y, angle, scale, *words.T)
-                yield common.batch(POINTS, *zip(*rows, strict=True))
-
-    return images.select("image_id", "pixels").mapInArrow(work, POINTS_DDL)
-
-
-def match(images: DataFrame, side: int, zoom: int = 8, votes: int = VOTES, few: int = FEW) -> DataFrame:
-    """image_id, n_points, component_id (smallest linked image_id), n_links."""
+                part = ids[lo : lo + 256]
+                a = stretched(np.array(b.column(1)[lo : lo + 256].to_pylist(), np.float32).reshape(-1, side, side))
+                n, x, y, angle, level, words, near, far = keypoints(resize(a, side * zoom, side * zoom))
+                small = np.rint(255 * (a if side <= THUMB else resize(a, THUMB, THUMB))).astype(np.uint8)
+                count = np.bincount(n[level == 0], minlength=len(part)).astype(np.int32)
+                none = [None] * len(part)
+                yield common.batch(POINTS, part, count, [t.tobytes() for t in small], none, none, none, none)
+                none = [None] * len(n)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * WORDS, pa.int32()), pa.array(words.ravel().astype(np.int32)))
+                yield common.batch(POINTS, part[n], none, none, pack_place(x, y, angle, level), near, far, lists)
+
+    return images.select("image", "pixels").mapInArrow(work, "image long, n_points int, thumb binary, place long, near long, far long, words array<int>")
+
+
+MET = ("image", "place", "near", "far")
+
+
+def meetings(left: DataFrame, right: DataFrame, *columns: str, condition=None) -> DataFrame:
+    """Pairs of rows of one word whose bits are near enough: the left one at full size, the right one at any scale."""
+    r = right.select("word", *(F.col(c).alias(f"{c}2") for c in (*MET, *columns)))
+    bits = lambda c: F.bit_count(F.col(c).bitwiseXOR(F.col(f"{c}2")))
+    full = F.col("place2").bitwiseAND(255) == 0
+    # two points at full size meet twice; once is enough
+    test = (F.col("image") != F.col("image2")) & (~full | (F.col("image") < F.col("image2")))
+    test = test & (bits("near") <= NEAR_BITS) & (bits("far") <= FAR_BITS)
+    test = test if condition is None else test & condition
+    l = left.where(F.col("place").bitwiseAND(255) == 0)
+    return l.join(r, "word").where(test).select(F.col("image").alias("a"), F.col("image2").alias("b"), F.col("place").alias("p"), F.col("place2").alias("q"))
+
+
+def proposals(met: DataFrame) -> DataFrame:
+    """One meeting for each transform (turns of 30 degrees, shifts of an eighth of a side) that a pair of images is proposed."""
+    angle = lambda c: F.shiftright(c, 8).bitwiseAND(0xFFFF)
+    share = lambda c, k: F.shiftright(c, k).bitwiseAND(0x7FFF) / 32768.0
+    turn = F.pmod(angle("q") - angle("p"), F.lit(65536)) * (2 * np.pi / 65536)
+    ratio = F.element_at(F.array(*(F.lit(1 / s) for s in SCALES)), (F.col("q").bitwiseAND(255) + 1).cast("int"))
+    u = share("q", 40) - ratio * (F.cos(turn) * share("p", 40) - F.sin(turn) * share("p", 24))
+    v = share("q", 24) - ratio * (F.sin(turn) * share("p", 40) + F.cos(turn) * share("p", 24))
+    cell = F.struct(F.col("q").bitwiseAND(255).alias("s"), F.floor(turn * (6 / np.pi)).alias("t"), F.floor(u * 8).alias("u"), F.floor(v * 8).alias("v"))
+    return met.groupBy("a", "b", F.xxhash64(cell).alias("cell")).agg(F.min(F.struct("p", "q")).alias("m")).select("a", "b", "m.p", "m.q")
+
+
+def consensus(met: DataFrame, thumbs: DataFrame) -> DataFrame:
+    """Pairs of images (a, b) that agree under some proposed transform."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def work(batches):
+        for b in batches:
+            for lo in range(0, b.num_rows, 4096):
+                s = b.slice(lo, 4096)
+                one, two = (np.frombuffer(b"".join(s.column(i).to_pylist()), np.uint8).astype(np.float32) for i in (4, 5))
+                side = int(round((len(one) / s.num_rows) ** 0.5))
+                ok = agrees(one.reshape(-1, side, side), two.reshape(-1, side, side), s.column(2).to_numpy(), s.column(3).to_numpy())
+                yield common.batch(schema, s.column(0).to_numpy()[ok], s.column(1).to_numpy()[ok])
+
+    t = lambda c: thumbs.select(F.col("image").alias(c), F.col("thumb").alias(f"thumb_{c}"))
+    rows = proposals(met).join(t("a"), "a").join(t("b"), "b").select("a", "b", "p", "q", "thumb_a", "thumb_b")
+    return rows.mapInArrow(work, "a long, b long").distinct()
+
+
+def match(images: DataFrame, side: int, zoom: int = 4, few: int = FEW) -> DataFrame:
+    """image_id, n_points (at full size), component_id (smallest image_id it is linked with, over any number of links), n_images."""
     common.ship(images.sparkSession)
-    table = common.cut(points_table(images, side, zoom))
-    rows = table.where("point IS NULL").select("image_id", "fp", "n_points")
-    first = common.cut(rows.groupBy("fp").agg(F.min("image_id").alias("rep")))
-    reps = first.where("rep IS NOT NULL").select(F.col("rep").alias("image_id"))
-    points = table.where("point IS NOT NULL").drop("n_points", "fp").join(reps, "image_id", "left_semi").dropDuplicates(["image_id", "x", "y", "scale"])
-    cells = points.select("image_id", "x", "y", "angle", "scale", F.posexplode(F.array(*(F.col(f"w{i}") for i in range(WORDS)))).alias("table", "word"))
-    cells = common.cut(cells)
-    sizes = cells.groupBy("table", "word").agg(F.count("*").alias("n")).where("n > 1")
-    shared = cells.join(sizes, ["table", "word"])
-    small = shared.where(F.col("n") <= few).drop("n")
-    ahead = lambda df: df.select("table", "word", *(F.col(c).alias(f"{c}2") for c in ("image_id", "x", "y", "angle", "scale")))
-    pairs = small.join(ahead(small), ["table", "word"]).where("image_id < image_id2")
-    large = shared.where(F.col("n") > few)
-    seat = F.struct("image_id", "x", "y", "angle", "scale")
-    # neighbours inside salts of a common word, and every salt's first with the word's: no task sees all of a word
-    salted = large.withColumn("salt", F.pmod(F.xxhash64("image_id"), F.ceil(F.col("n") / 512)))
-    chains = []
-    for order in ("image_id", F.xxhash64("image_id", F.lit(7))):
-        w = Window.partitionBy("table", "word", "salt").orderBy(order, "x", "y")
-        chains += [salted.withColumn("o", F.lag(seat, k).over(w)) for k in (1, 2)]
-    heads = salted.groupBy("table", "word").agg(F.min(seat).alias("o"))
-    salt_heads = salted.groupBy("table", "word", "salt").agg(F.min(seat).alias("s")).select("table", "word", "s.*").join(heads, ["table", "word"])
-    fields = ("image_id", "x", "y", "angle", "scale")
-    for c in (*chains, salt_heads):
-        pairs = pairs.unionByName(c.where("o IS NOT NULL AND o.image_id <> image_id").select("table", "word", *fields, *(F.col(f"o.{f}").alias(f"{f}2") for f in fields)))
-    links = common.cut(consensus(pairs, votes))
+    rows = common.cut(fingerprints(images, side))
+    first = rows.groupBy("fp").agg(F.min("image_id").alias("rep"), F.first("pixels", ignorenulls=True).alias("pixels"))
+    table = common.cut(points_table(first.where("rep IS NOT NULL AND pixels IS NOT NULL").select(F.col("rep").alias("image"), "pixels"), side, zoom))
+    thumbs = table.where("place IS NULL").select("image", "thumb", "n_points")
+    words = F.posexplode("words").alias("t", "w")
+    cells = table.where("place IS NOT NULL").select(*MET, words).select((F.shiftleft(F.col("t").cast("long"), 32) + F.col("w")).alias("word"), *MET)
+    sizes = cells.groupBy("word").agg(F.count("*").alias("n"))
+    common_words = common.cut(sizes.where(F.col("n") > few).select("word"))
+    rare = cells.join(common_words, "word", "left_anti")
+    hot = common.cut(cells.join(common_words, "word", "left_semi"))
+    # two rows of each common word, the least and the greatest by a hash of the image, stand for it at first
+    full = F.col("place").bitwiseAND(255) == 0
+    seat, order = F.when(full, F.struct(*MET)), F.xxhash64("image")
+    seats = hot.groupBy("word").agg(F.min_by(seat, F.when(full, order)).alias("x"), F.max_by(seat, F.when(full, order)).alias("y"))
+    seats = seats.select("word", F.explode(F.array_distinct(F.array("x", "y"))).alias("s")).where("s IS NOT NULL").select("word", "s.*")
+    links = common.cut(consensus(meetings(rare, rare).unionAll(meetings(seats, hot)).unionAll(meetings(hot, seats)), thumbs))
     labels = label_components(links)
-    joined = rows.join(first, rows.fp.eqNullSafe(first.fp)).select("image_id", "n_points", "rep")
-    degree = links.select(F.explode(F.array("a", "b")).alias("rep")).groupBy("rep").agg(F.count("*").alias("n_links"))
-    return joined.join(labels.withColumnRenamed("node", "rep"), "rep", "left").join(degree, "rep", "left").select("image_id", "n_points", F.coalesce("label", "rep").alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
-
-
-def consensus(pairs: DataFrame, votes: int) -> DataFrame:
-    """Pairs of images (a, b) with enough distinct keypoints in one cell of transforms."""
-    swap = F.col("image_id") > F.col("image_id2")
-    one = lambda c: F.when(swap, F.col(f"{c}2")).otherwise(F.col(c))
-    two = lambda c: F.when(swap, F.col(c)).otherwise(F.col(f"{c}2"))
-    p = pairs.select(*(one(c).alias(f"{c}1") for c in ("image_id", "x", "y", "angle", "scale")), *(two(c).alias(f"{c}2") for c in ("image_id", "x", "y", "angle", "scale")))
-    turn, ratio = F.col("angle2") - F.col("angle1"), F.col("scale1") / F.col("scale2")
-    p = p.withColumns({"turn": turn, "ratio": ratio})
-    dx = F.col("x2") - F.col("ratio") * (F.cos("turn") * F.col("x1") - F.sin("turn") * F.col("y1"))
-    dy = F.col("y2") - F.col("ratio") * (F.sin("turn") * F.col("x1") + F.cos("turn") * F.col("y1"))
-    around = F.pmod(F.col("turn") / (2 * np.pi), F.lit(1.0))
-    grids = F.explode(F.array(*(F.struct(F.lit(k).alias("grid"), F.pmod(F.floor(around * 12 + 0.5 * k), F.lit(12)).alias("t"), F.floor(dx / 8 + 0.5 * k).alias("u"), F.floor(dy / 8 + 0.5 * k).alias("v")) for k in (0, 1))))
-    cells = p.select(F.col("image_id1").alias("a"), F.col("image_id2").alias("b"), F.round(F.log2("ratio") * 2).cast("int").alias("r"), grids.alias("g"), F.struct("x1", "y1", "scale1").alias("point"))
-    counted = cells.groupBy("a", "b", "r", "g", "point").agg(F.lit(1).alias("one")).groupBy("a", "b", "r", "g").agg(F.count("*").alias("votes"))
-    return counted.where(F.col("votes") >= votes).select("a", "b").distinct()
+    # what common words hold of other components meets now; the largest component of a word does not meet itself
+    held = common.cut(hot.join(labels.select(F.col("node").alias("image"), "label"), "image", "left").withColumn("label", F.coalesce("label", "image")))
+    per = held.groupBy("word", "label").agg(F.count("*").alias("n"))
+    most = per.groupBy("word").agg(F.max(F.struct("n", "label")).alias("m"), F.count("*").alias("k")).where("k > 1").select("word", F.col("m.label").alias("most"))
+    held = common.cut(held.join(most, "word"))
+    rest, apart = held.where("label <> most"), F.col("label") != F.col("label2")
+    met = meetings(rest, held, "label", condition=apart).unionAll(meetings(held.where("label = most"), rest, "label", condition=apart))
+    more = consensus(met, thumbs)
+    labels = label_components(common.cut(links.unionAll(more)))
+    named = rows.join(first.select("fp", "rep"), "fp").select("image_id", "rep")
+    named = named.join(thumbs.select(F.col("image").alias("rep"), "n_points"), "rep", "left").join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left")
+    named = named.select("image_id", F.coalesce("n_points", F.lit(0)).cast("long").alias("n_points"), F.coalesce("label", "rep").alias("component_id"))
+    sizes = named.groupBy(F.col("component_id").alias("c")).agg(F.count("*").alias("n_images"))
+    return named.join(sizes, F.col("component_id").eqNullSafe(F.col("c"))).drop("c")
