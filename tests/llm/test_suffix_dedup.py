@@ -73,3 +73,12 @@ def test_repeated_rows_and_empty_table(spark):
     assert sorted((r.doc_id, r.n_removed) for r in suffix_dedup.remove_repeats(df).collect()) == [(1, 500), (1, 500), (2, 0)]
     assert suffix_dedup.remove_repeats(df.limit(0)).count() == 0
     assert {bytes(r.kept) for r in suffix_dedup.remove_repeats(df, keep_text=True).collect()} == {b"", b"short"}
+
+
+def test_long_repetitive_texts(spark):
+    """One letter and a short period, a million bytes each: lanes are bounded, so these take seconds; everything goes but nothing else."""
+    rng = random.Random(9)
+    clean = "".join(rng.choice("abcdefgh ") for _ in range(5000))
+    df = spark.createDataFrame([(0, "z" * 1_000_000), (1, "abc" * 300_000), (2, clean)], "doc_id long, text string")
+    got = {r.doc_id: r for r in suffix_dedup.remove_repeats(df).collect()}
+    assert [(got[i].n_removed, got[i].n_spans) for i in range(3)] == [(1_000_000, 1), (900_000, 1), (0, 0)]

@@ -34,6 +34,8 @@ from . import common
 SPAN, GRAM = 400, 24
 #: Distinct runs in a shard before it is split; bytes sorted at once.
 SHARD, SORTED = 1000, 700_000
+#: Places that one lane of the common prefixes walks.
+LANE = 256
 #: Stands for a null doc_id in joins.
 NO_ID = -(2**63)
 
@@ -156,8 +158,12 @@ def order_of(key: np.ndarray, bits: int) -> np.ndarray:
 def common_prefixes(sa: np.ndarray, w: np.ndarray, left: np.ndarray, starts: np.ndarray, windows: np.ndarray, span: int) -> np.ndarray:
     """Kasai: bytes, up to span, that each window start shares with its predecessor in the array; -1 elsewhere.
 
-    From one place to the next the length falls by one at most. Runs are lanes that take a step together.
+    From one place to the next the length falls by one at most. Lanes of LANE places at most take a step together, so a long run
+    costs as many steps as a short one; a lane's first place is compared from its first byte.
     """
+    pieces = -(-windows // LANE)
+    piece = np.arange(int(pieces.sum())) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+    starts, windows = np.repeat(starts, pieces) + piece * LANE, np.minimum(np.repeat(windows, pieces) - piece * LANE, LANE)
     n = len(sa)
     inverse = np.empty(n, np.int64)
     inverse[sa] = np.arange(n)
@@ -236,18 +242,18 @@ def shard_verdicts(segments: DataFrame, span: int) -> DataFrame:
     """Verdict rows (key, fp, ranges of repeated windows) and, for split shards, rows of distinct windows by range (part, sent)."""
 
     def work(batches):
+        # rows come in the order of their shards, so no more than SORTED bytes and one shard are held
         shards: dict[tuple[int, int], list] = {}
+        last, held = None, 0
         for b in batches:
             for key, fp, splits, data in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
-                shards.setdefault((key, fp % splits), []).append((fp, splits, data))
-        pending, held = [], 0
-        for shard in sorted(shards):
-            pending.append(shard)
-            held += sum(len(x[2]) for x in shards[shard])
-            if held > SORTED:
-                yield from settle([(s, shards.pop(s)) for s in pending])
-                pending, held = [], 0
-        yield from settle([(s, shards.pop(s)) for s in pending])
+                shard = (key, fp % splits)
+                if shard != last and held > SORTED:
+                    yield from settle(list(shards.items()))
+                    shards, held = {}, 0
+                shards.setdefault(shard, []).append((fp, splits, data))
+                last, held = shard, held + len(data)
+        yield from settle(list(shards.items()))
 
     def settle(shards):
         rows = [(key, *x) for (key, _), members in shards for x in members]
@@ -275,7 +281,8 @@ def shard_verdicts(segments: DataFrame, span: int) -> DataFrame:
         if out:
             yield common.batch(VERDICT, *zip(*out, strict=True))
 
-    return segments.repartition(F.col("key"), F.expr("pmod(fp, splits)")).mapInArrow(work, VERDICT_DDL)
+    shard = F.col("key"), F.expr("pmod(fp, splits)")
+    return segments.repartition(*shard).sortWithinPartitions(*shard).mapInArrow(work, VERDICT_DDL)
 
 
 def merged_verdicts(sent: DataFrame) -> DataFrame:
