@@ -114,7 +114,7 @@ def linked_by_brute_force(rasters, side, zoom):
     """Every pair of images, every pair of keypoints: components by the definition of a link, without tables."""
     m = media_match
     a = m.stretched(np.array(rasters, np.float32).reshape(-1, side, side))
-    n, x, y, angle, level, words, near, far = m.keypoints(m.resize(a, side * zoom, side * zoom))
+    n, x, y, angle, level, words, far, rim = m.keypoints(m.resize(a, side * zoom, side * zoom))
     small = np.rint(255 * (a if side <= m.THUMB else m.resize(a, m.THUMB, m.THUMB))).astype(np.uint8).astype(np.float32)
     place, parent = m.pack_place(x, y, angle, level), list(range(len(a)))
     bits = lambda v: np.bitwise_count(v.view(np.uint64))
@@ -125,7 +125,7 @@ def linked_by_brute_force(rasters, side, zoom):
         return i
 
     for i in np.flatnonzero(level == 0):
-        met = (words == words[i]).any(1) & (bits(near ^ near[i]) <= m.NEAR_BITS) & (bits(far ^ far[i]) <= m.FAR_BITS) & (n != n[i])
+        met = (words == words[i]).any(1) & (bits(far ^ far[i]).astype(int) + bits(rim ^ rim[i]) <= m.FAR_BITS) & (n != n[i])
         for j in np.flatnonzero(met):
             one, two = (i, j) if level[j] or n[i] < n[j] else (j, i)
             if m.agrees(small[n[one]][None], small[n[two]][None], place[[one]], place[[two]])[0]:

@@ -1,10 +1,10 @@
 """Media columns: local image descriptors find cropped or edited copies.
 
 1. Images are grey rasters, enlarged to a working size. In a pyramid of SCALES every local maximum of the corner response is a
-   keypoint, oriented by the centroid of its surroundings; 125 binary tests near it and 64 further out turn with it.
+   keypoint, oriented by the centroid of its surroundings; 125 binary tests near it and 128 further out turn with it.
 2. Hamming tables: the near bits are five words, each a table. A keypoint of one image at full size meets one of another at any
-   scale if a word agrees (near bits at most 4 apart are certain to), and is kept if NEAR_BITS and FAR_BITS bound the distances
-   of 64 near and 64 far bits. A copy cropped and enlarged again is met by its own shrunken keypoints.
+   scale if a word agrees (near bits at most 4 apart are certain to) and no more than FAR_BITS of the far bits differ. A copy
+   cropped and enlarged again is met by its own shrunken keypoints.
 3. Consensus: a meeting proposes a turn, a ratio and a shift. Images link if, laid over each other by it, their cells agree:
    Fisher's transform of their correlation, by the share of the first that is covered (at least
    OVERLAP), reaches AGREE: a correlation of 0.69 if all is covered, 0.94 for a half.
@@ -32,8 +32,8 @@ SCALES = (1.0, 0.87, 0.76, 0.66)
 #: Least relative corner response, half widths of suppression, border, near and far patch.
 RESPONSE, NEAR, MARGIN, PATCH, AROUND = 0.02, 1, 3, 9, 20
 WORDS, WIDTH = 5, 25
-#: Bits that a meeting may differ in, of 64 near and 64 far ones; what cells must agree to; rows of a word that all meet.
-NEAR_BITS, FAR_BITS, AGREE, OVERLAP, FEW = 6, 12, 0.85, 0.35, 32
+#: Far bits, of 128, that a meeting may differ in; what cells must agree to; rows of a word that all meet.
+FAR_BITS, AGREE, OVERLAP, FEW = 23, 0.85, 0.35, 32
 #: Cells a side when images are laid over each other; pixels a side kept for it.
 GRID, THUMB = 16, 16
 _rng = np.random.default_rng(20)
@@ -44,7 +44,7 @@ def _tests(n: int, radius: int) -> np.ndarray:
     return np.clip(_rng.normal(0, radius / 2, (n, 4)), -radius + 1, radius - 1).astype(np.float32)
 
 
-TESTS = np.concatenate([_tests(WORDS * WIDTH, PATCH), _tests(64, AROUND)])
+TESTS = np.concatenate([_tests(WORDS * WIDTH, PATCH), _tests(128, AROUND)])
 
 
 def smooth(a: np.ndarray) -> np.ndarray:
@@ -89,7 +89,7 @@ def lerp(a: np.ndarray, n: np.ndarray, y: np.ndarray, x: np.ndarray) -> np.ndarr
 
 
 def keypoints(images: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(image, x, y, angle, scale number, words, near bits, far bits) of a batch of equal-sized rasters; x, y as shares of a side."""
+    """(image, x, y, angle, scale number, words, far bits in two longs) of a batch of equal-sized rasters; x, y as shares of a side."""
     out = []
     disc = np.mgrid[-PATCH : PATCH + 1, -PATCH : PATCH + 1].reshape(2, -1)
     disc = disc[:, (disc**2).sum(0) <= PATCH * PATCH]
@@ -116,10 +116,9 @@ def keypoints(images: np.ndarray) -> tuple[np.ndarray, ...]:
             c, s = np.cos(angle)[:, None], np.sin(angle)[:, None]
             read = lambda px, py: lerp(a, nn[:, None], yy[:, None] + px * s + py * c, xx[:, None] + px * c - py * s)  # noqa: B023, E731
             bits = read(TESTS[:, 0], TESTS[:, 1]) < read(TESTS[:, 2], TESTS[:, 3])
-            near = bits[:, : WORDS * WIDTH]
-            words = near.reshape(-1, WORDS, WIDTH) @ (1 << np.arange(WIDTH, dtype=np.int64))
-            long = lambda b: np.packbits(b, axis=1).view(">u8")[:, 0].astype(np.uint64).view(np.int64)
-            out.append((nn, (xx + 0.5) / w, (yy + 0.5) / h, angle, np.full(len(nn), level), words, long(near[:, ::2]), long(bits[:, WORDS * WIDTH :])))
+            words = bits[:, : WORDS * WIDTH].reshape(-1, WORDS, WIDTH) @ (1 << np.arange(WIDTH, dtype=np.int64))
+            far = np.packbits(bits[:, WORDS * WIDTH :], axis=1).view(">u8").astype(np.uint64).view(np.int64)
+            out.append((nn, (xx + 0.5) / w, (yy + 0.5) / h, angle, np.full(len(nn), level), words, far[:, 0], far[:, 1]))
     if not out:
         return (np.zeros(0, int), *(np.zeros(0) for _ in range(3)), np.zeros(0, int), np.zeros((0, WORDS), np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64))
     return tuple(np.concatenate([o[i] for o in out]) for i in range(8))
@@ -186,7 +185,7 @@ def fingerprints(images: DataFrame, side: int) -> DataFrame:
     return images.select("image_id", "pixels").mapInArrow(work, "image_id long, fp binary, pixels array<float>")
 
 
-POINTS = pa.schema([("image", pa.int64()), ("n_points", pa.int32()), ("thumb", pa.binary()), ("place", pa.int64()), ("near", pa.int64()), ("far", pa.int64()), ("words", pa.list_(pa.int32()))])
+POINTS = pa.schema([("image", pa.int64()), ("n_points", pa.int32()), ("thumb", pa.binary()), ("place", pa.int64()), ("far", pa.int64()), ("rim", pa.int64()), ("words", pa.list_(pa.int32()))])
 
 
 def points_table(images: DataFrame, side: int, zoom: int) -> DataFrame:
@@ -198,19 +197,19 @@ def points_table(images: DataFrame, side: int, zoom: int) -> DataFrame:
             for lo in range(0, len(ids), 256):
                 part = ids[lo : lo + 256]
                 a = stretched(np.array(b.column(1)[lo : lo + 256].to_pylist(), np.float32).reshape(-1, side, side))
-                n, x, y, angle, level, words, near, far = keypoints(resize(a, side * zoom, side * zoom))
+                n, x, y, angle, level, words, far, rim = keypoints(resize(a, side * zoom, side * zoom))
                 small = np.rint(255 * (a if side <= THUMB else resize(a, THUMB, THUMB))).astype(np.uint8)
                 count = np.bincount(n[level == 0], minlength=len(part)).astype(np.int32)
                 none = [None] * len(part)
                 yield common.batch(POINTS, part, count, [t.tobytes() for t in small], none, none, none, none)
                 none = [None] * len(n)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * WORDS, pa.int32()), pa.array(words.ravel().astype(np.int32)))
-                yield common.batch(POINTS, part[n], none, none, pack_place(x, y, angle, level), near, far, lists)
+                yield common.batch(POINTS, part[n], none, none, pack_place(x, y, angle, level), far, rim, lists)
 
-    return images.select("image", "pixels").mapInArrow(work, "image long, n_points int, thumb binary, place long, near long, far long, words array<int>")
+    return images.select("image", "pixels").mapInArrow(work, "image long, n_points int, thumb binary, place long, far long, rim long, words array<int>")
 
 
-MET = ("image", "place", "near", "far")
+MET = ("image", "place", "far", "rim")
 
 
 def meetings(left: DataFrame, right: DataFrame, *columns: str, condition=None) -> DataFrame:
@@ -220,7 +219,7 @@ def meetings(left: DataFrame, right: DataFrame, *columns: str, condition=None) -
     full = F.col("place2").bitwiseAND(255) == 0
     # two points at full size meet twice; once is enough
     test = (F.col("image") != F.col("image2")) & (~full | (F.col("image") < F.col("image2")))
-    test = test & (bits("near") <= NEAR_BITS) & (bits("far") <= FAR_BITS)
+    test = test & (bits("far") + bits("rim") <= FAR_BITS)
     test = test if condition is None else test & condition
     l = left.where(F.col("place").bitwiseAND(255) == 0)
     return l.join(r, "word").where(test).select(F.col("image").alias("a"), F.col("image2").alias("b"), F.col("place").alias("p"), F.col("place2").alias("q"))
