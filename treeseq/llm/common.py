@@ -54,7 +54,15 @@ def cut(df: DataFrame) -> DataFrame:
     path = f"{shared_dir(spark)}/stage-{uuid.uuid4().hex}"
     df.write.parquet(path)
     atexit.register(_remove, spark, path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.__dict__["_cut"] = path
+    return out
+
+
+def forget(*tables: DataFrame) -> None:
+    """Remove what cut() wrote for steps that are over, so that the shared folder holds no more than what results still read."""
+    for t in tables:
+        _remove(t.sparkSession, t.__dict__["_cut"])
 
 
 def slices(texts: list, limit: int) -> Iterator[tuple[int, int]]:

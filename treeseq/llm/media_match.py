@@ -33,7 +33,7 @@ SCALES = (1.0, 0.87, 0.76, 0.66)
 RESPONSE, NEAR, MARGIN, PATCH, AROUND = 0.02, 1, 3, 9, 20
 WORDS, WIDTH = 5, 25
 #: Far bits, of 128, that a meeting may differ in; what cells must agree to; rows of a word that all meet.
-FAR_BITS, AGREE, OVERLAP, FEW = 23, 0.85, 0.35, 32
+FAR_BITS, AGREE, OVERLAP, FEW = 23, 0.85, 0.35, 160
 #: Cells a side when images are laid over each other; pixels a side kept for it.
 GRID, THUMB = 16, 16
 _rng = np.random.default_rng(20)
@@ -276,14 +276,18 @@ def match(images: DataFrame, side: int, zoom: int = 4, few: int = FEW) -> DataFr
     links = common.cut(consensus(meetings(rare, rare).unionAll(meetings(seats, hot)).unionAll(meetings(hot, seats)), thumbs))
     labels = label_components(links)
     # what common words hold of other components meets now; the largest component of a word does not meet itself
-    held = common.cut(hot.join(labels.select(F.col("node").alias("image"), "label"), "image", "left").withColumn("label", F.coalesce("label", "image")))
-    per = held.groupBy("word", "label").agg(F.count("*").alias("n"))
+    told = hot.join(labels.select(F.col("node").alias("image"), "label"), "image", "left").withColumn("label", F.coalesce("label", "image"))
+    told = common.cut(told)
+    common.forget(hot, common_words)
+    per = told.groupBy("word", "label").agg(F.count("*").alias("n"))
     most = per.groupBy("word").agg(F.max(F.struct("n", "label")).alias("m"), F.count("*").alias("k")).where("k > 1").select("word", F.col("m.label").alias("most"))
-    held = common.cut(held.join(most, "word"))
+    held = common.cut(told.join(most, "word"))
     rest, apart = held.where("label <> most"), F.col("label") != F.col("label2")
     met = meetings(rest, held, "label", condition=apart).unionAll(meetings(held.where("label = most"), rest, "label", condition=apart))
     more = consensus(met, thumbs)
-    labels = label_components(common.cut(links.unionAll(more)))
+    every = common.cut(links.unionAll(more))
+    labels = label_components(every)
+    common.forget(told, held, links, every)
     named = rows.join(first.select("fp", "rep"), "fp").select("image_id", "rep")
     named = named.join(thumbs.select(F.col("image").alias("rep"), "n_points"), "rep", "left").join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left")
     named = named.select("image_id", F.coalesce("n_points", F.lit(0)).cast("long").alias("n_points"), F.coalesce("label", "rep").alias("component_id"))
