@@ -60,9 +60,12 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def forget(*tables: DataFrame) -> None:
-    """Remove what cut() wrote for steps that are over, so that the shared folder holds no more than what results still read."""
+    """Remove what cut() wrote for steps that are over, so that disks hold no more than what results still read. Spark drops the
+    shuffle files of ended steps when the driver collects its garbage, which it is asked to do here."""
     for t in tables:
         _remove(t.sparkSession, t.__dict__["_cut"])
+    if tables:
+        tables[0].sparkSession.sparkContext._jvm.System.gc()
 
 
 def slices(texts: list, limit: int) -> Iterator[tuple[int, int]]:

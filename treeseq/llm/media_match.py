@@ -274,11 +274,12 @@ def match(images: DataFrame, side: int, zoom: int = 4, few: int = FEW) -> DataFr
     seats = hot.groupBy("word").agg(F.min_by(seat, F.when(full, order)).alias("x"), F.max_by(seat, F.when(full, order)).alias("y"))
     seats = seats.select("word", F.explode(F.array_distinct(F.array("x", "y"))).alias("s")).where("s IS NOT NULL").select("word", "s.*")
     links = common.cut(consensus(meetings(rare, rare).unionAll(meetings(seats, hot)).unionAll(meetings(hot, seats)), thumbs))
+    common.forget(common_words)
     labels = label_components(links)
     # what common words hold of other components meets now; the largest component of a word does not meet itself
     told = hot.join(labels.select(F.col("node").alias("image"), "label"), "image", "left").withColumn("label", F.coalesce("label", "image"))
     told = common.cut(told)
-    common.forget(hot, common_words)
+    common.forget(hot)
     per = told.groupBy("word", "label").agg(F.count("*").alias("n"))
     most = per.groupBy("word").agg(F.max(F.struct("n", "label")).alias("m"), F.count("*").alias("k")).where("k > 1").select("word", F.col("m.label").alias("most"))
     held = common.cut(told.join(most, "word"))
