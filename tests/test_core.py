@@ -205,3 +205,31 @@ def test_parser_reads_sugar_and_refuses_nonsense():
     for bad in ("for $x in", "(1,", "$", "a/", "if (1) then 2", "upward::a", "1 1"):
         with pytest.raises(SyntaxError):
             parse(bad)
+
+
+def test_places_of_one_user_in_any_order(spark, tmp_path):
+    """30,000 events of one user, unsorted, in several files and chunks."""
+    from treeseq import streaming
+
+    rng = random.Random(5)
+    ids = list(range(30_000))
+    rng.shuffle(ids)
+    rows = [(i, 7 * i % 30_011, 1) for i in ids]
+    df = spark.createDataFrame(rows, "event_id long, ts long, user_id long").selectExpr("event_id", "timestamp_seconds(ts) AS ts", "user_id")
+    df.repartition(4).write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(df.schema).parquet(str(tmp_path / "in"))
+    q = streaming.positions(stream).writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    got = {r.event_id: r.pos for r in spark.read.parquet(str(tmp_path / "out")).collect()}
+    want = {e: p for p, (_, e) in enumerate(sorted((ts, e) for e, ts, _ in rows), 1)}
+    assert got == want
+
+
+def test_keys_that_are_null_or_too_large(spark):
+    pages = spark.createDataFrame([(None, "<p>a"), (1, None), (2, "<p>b")], "page_id long, html string")
+    assert {r.frag for r in encode.html(pages, "page_id", "html").collect()} == {2}
+    big = spark.createDataFrame([(1 << 40, "<p>b")], "page_id long, html string")
+    with pytest.raises(Exception, match="out of the range"):
+        encode.html(big, "page_id", "html").collect()
+    with pytest.raises(Exception, match="too large"):
+        spark.range(1).select(encode.room(F.lit(1 << 24))).collect()

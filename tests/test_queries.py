@@ -39,6 +39,6 @@ def test_every_oracle_has_a_query():
 
 
 def test_value_join_has_every_customer(spark, sf, db):
-    got = sorted(r.val for r in entry.queries()["join_cust_nation_all"](spark, sf).collect())
-    assert got == sorted(r[0] for r in db.execute(entry.oracle_sql()["join_cust_nation_all"]).fetchall())
+    got = sorted(r.val for r in entry.queries()["join_cust_nation"](spark, sf).collect())
+    assert got == sorted(r[0] for r in db.execute(entry.oracle_sql()["join_cust_nation"]).fetchall())
     assert len(got) == db.execute("SELECT count(*) FROM customer").fetchone()[0]

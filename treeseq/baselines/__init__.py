@@ -76,6 +76,91 @@ def navigate(nodes: DataFrame, steps: list[tuple[str, str]]) -> DataFrame:
     return nodes.groupBy("frag").applyInArrow(work, "frag long, pre long")
 
 
+class Literal:
+    """Expressions evaluated as their semantics are written: loops one iteration after the other, paths a step at a time, elements
+    copied node by node. Nodes of the fragment are their ranks; made ones are (tag, children); atoms are texts."""
+
+    def __init__(self, tree: Tree):
+        self.tree = tree
+
+    def value(self, e, env: dict[str, list]) -> list:
+        return getattr(self, f"_{e.form}")(env, *e.args)
+
+    def _const(self, env, v):
+        return [str(v)]
+
+    def _empty(self, env):
+        return []
+
+    def _var(self, env, name):
+        return env[name]
+
+    def _seq(self, env, *parts):
+        return [x for p in parts for x in self.value(p, env)]
+
+    def _let(self, env, name, bound, body):
+        return self.value(body, {**env, name: self.value(bound, env)})
+
+    def _for(self, env, name, domain, body, at, order):
+        return [y for x in self.value(domain, env) for y in self.value(body, {**env, name: [x]})]
+
+    def _if(self, env, test, yes, no):
+        return self.value(yes if self.value(test, env) else no, env)
+
+    def _cmp(self, env, op, a, b):
+        left, right = ({self.text(x) for x in self.value(s, env)} for s in (a, b))
+        return ["true"] if op == "=" and left & right else []
+
+    def _path(self, env, start, steps):
+        nodes = self.value(start, env)
+        for s in steps:
+            found = self.tree.path([n for n in nodes if isinstance(n, int)], [(s.axis, s.test)])
+            nodes = [n for n in found if all(self.value(p, {**env, ".": [n]}) for p in s.predicates)]
+        return nodes
+
+    def _element(self, env, tag, content):
+        return [(tag, self.value(content, env))]
+
+    def _call(self, env, name, args):
+        q = self.value(args[0], env)
+        return {"count": lambda: [str(len(q))], "string": lambda: ["".join(map(self.text, q))]}[name]()
+
+    def text(self, x) -> str:
+        if isinstance(x, str):
+            return x
+        if isinstance(x, tuple):
+            return "".join(map(self.text, x[1]))
+        return "".join(self.tree.at[n][4] for n in self.tree.axis("descendant-or-self", x) if self.tree.at[n][3] == "text")
+
+    def nodes(self, x) -> int:
+        """Nodes of a made element: itself, copies of whole subtrees, one text for atoms next to each other."""
+        if isinstance(x, int):
+            return len(self.tree.axis("descendant-or-self", x))
+        total, before = 1, None
+        for y in x[1]:
+            total += (not isinstance(before, str)) if isinstance(y, str) else self.nodes(y)
+            before = y
+        return total
+
+
+def literal(nodes: DataFrame, query: str, variable: str) -> DataFrame:
+    """In-memory processor: a query evaluated for the root of each fragment; how many nodes each thing it makes has."""
+    from ..plans.parser import parse
+
+    ship(nodes.sparkSession)
+    e = parse(query)
+    schema = pa.schema([("frag", pa.int64()), ("n_nodes", pa.int64())])
+
+    def work(table: pa.Table) -> pa.Table:
+        cols = [table.column(c).to_pylist() for c in ("pre", "size", "level", "kind", "prop", "parent")]
+        tree = Tree(list(zip(*cols, strict=True)))
+        run = Literal(tree)
+        made = [run.nodes(x) for x in run.value(e, {variable: [r[0] for r in tree.rows if r[2] == 0]}) if not isinstance(x, str)]
+        return pa.table({"frag": pa.array([table.column("frag")[0].as_py()] * len(made), pa.int64()), "n_nodes": pa.array(made, pa.int64())}, schema=schema)
+
+    return nodes.groupBy("frag").applyInArrow(work, "frag long, n_nodes long")
+
+
 def per_context(seq: DataFrame, steps: list[tuple[str, str]], live: Live, most: int = 200) -> DataFrame:
     """A plan a context node, duplicates removed after every step: what bundling avoids. For few contexts only."""
     rows = seq.limit(most + 1).collect()

@@ -122,11 +122,10 @@ for _how, _name in (("rank", "map_rank"), ("arith", "map_arith"), ("twopass", "m
     query(MAPS, _name)(lambda spark, sf_dir, h=_how: _map(spark, sf_dir, h))
 
 
-@query("SELECT CAST(c_custkey AS VARCHAR) || ':' || CAST(o_orderkey AS VARCHAR) || ':' || CAST(CAST(l_quantity AS DECIMAL(18,2)) AS VARCHAR) AS val FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey WHERE c_nationkey = 3")
+@query("SELECT CAST(c_custkey AS VARCHAR) || ':' || CAST(o_orderkey AS VARCHAR) || ':' || CAST(CAST(l_quantity AS DECIMAL(18,2)) AS VARCHAR) AS val FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey")
 def lift_depth3(spark, sf_dir):
-    text = "for $c in doc('m')/regions/region/nation[name='{}']/customer for $o in doc('m')/orders/order where $c/custkey = $o/custkey return for $l in $o/line return concat(string($c/custkey), ':', string($o/orderkey), ':', string($l/qty))"
-    name = encode.table(spark, sf_dir, "nation").where("n_nationkey = 3").first()["n_name"]
-    return run(spark, text.format(name), store.live(spark, sf_dir, "market"))[0].select("val")
+    text = "for $c in doc('m')/regions/region/nation/customer for $o in doc('m')/orders/order where $c/custkey = $o/custkey return for $l in $o/line return concat(string($c/custkey), ':', string($o/orderkey), ':', string($l/qty))"
+    return run(spark, text, store.live(spark, sf_dir, "market"))[0].select("val")
 
 
 # ---- conditions and comparisons on tables ----
@@ -222,12 +221,18 @@ def topk_orders(spark, sf_dir):
 
 @query("SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)")
 def join_items_docs(spark, sf_dir):
-    """Passages found in documents: the items are the stated query set, broadcast behind a check of their number."""
+    """Passages found in documents. A word inside a passage, with blanks on both sides, is a word of every text that holds the
+    passage: documents meet the passages whose longest such word they have, by an equi-join, and only then are compared. Passages
+    of fewer than three words have none and are compared with every document."""
     items = store.live(spark, sf_dir, "items").persistent.where("kind = 'text'").select(F.col("frag").alias("item_id"), F.col("prop").alias("passage"))
-    if items.count() > 10_000:
-        raise ValueError("too many passages for one broadcast; pass them in blocks")
+    inner = F.expr("slice(split(passage, ' '), 2, greatest(size(split(passage, ' ')) - 2, 0))")
+    longest = F.reduce(inner, F.lit(""), lambda best, w: F.when(F.length(w) > F.length(best), w).otherwise(best))
+    items = items.withColumn("word", longest)
     docs = encode.table(spark, sf_dir, "documents").select("doc_id", "text")
-    return docs.join(F.broadcast(items), F.contains("text", "passage")).select("item_id", "doc_id")
+    words = docs.select("*", F.explode(F.array_distinct(F.split("text", " "))).alias("word"))
+    met = words.join(items.where("word <> ''"), "word").where(F.contains("text", "passage"))
+    short = docs.join(items.where("word = ''"), F.contains("text", "passage"))
+    return met.select("item_id", "doc_id").unionAll(short.select("item_id", "doc_id"))
 
 
 @query("SELECT l.doc_id, CAST(len(string_split(coalesce(text, ''), chr(10))) AS BIGINT) AS n FROM labels l JOIN documents d ON l.doc_id = d.doc_id WHERE quality = 1")
@@ -238,15 +243,9 @@ def join_labels_docs(spark, sf_dir):
     return n.select(tree.key_of("iter.pos").alias("doc_id"), F.col("val").cast("long").alias("n")).join(good, "doc_id")
 
 
-@query("SELECT c_name || '@' || n_name AS val FROM customer JOIN nation ON c_nationkey = n_nationkey WHERE c_custkey < 500")
-def join_cust_nation(spark, sf_dir):
-    q, _ = run(spark, "for $n in doc('m')/regions/region/nation for $c in $n/customer where $c/custkey < 500 return concat(string($c/name), '@', string($n/name))", store.live(spark, sf_dir, "market"))
-    return q.select("val")
-
-
 @query("SELECT c_name || '@' || n_name AS val FROM customer JOIN nation ON c_nationkey = n_nationkey")
-def join_cust_nation_all(spark, sf_dir):
-    """All customers with their nation; join_cust_nation has those below one key."""
+def join_cust_nation(spark, sf_dir):
+    """All customers with their nation."""
     q, _ = run(spark, "for $n in doc('m')/regions/region/nation for $c in $n/customer return concat(string($c/name), '@', string($n/name))", store.live(spark, sf_dir, "market"))
     return q.select("val")
 

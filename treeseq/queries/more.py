@@ -56,6 +56,55 @@ def base_navigate_pages(spark, sf_dir):
     return found.groupBy(F.col("frag").alias("page_id")).agg(F.count("*").alias("n"))
 
 
+@query(tree.ORDERS13)
+def w14_memory(spark, sf_dir):
+    """Query 13 on accounts by the in-memory processor; w13_orders is the relational side."""
+    made = baselines.literal(store.live(spark, sf_dir, "accounts").persistent, "element entry { element label { $a/name/text() }, $a/order }", "a")
+    return made.select(F.col("frag").alias("c_custkey"), "n_nodes")
+
+
+def _options_sql():
+    each = [f"SELECT 'w01' AS workload, '{k}' AS setting, count(*) AS n, min(val) AS least FROM ({tree.W1}) " for k in tree.SETTINGS]
+    each += [f"SELECT 'w13', '{k}', count(*), min(xml) FROM ({tree.W13}) " for k in ("both", "spark", "no_split")]
+    return f"SELECT workload, setting, CAST(n AS BIGINT) AS n, least FROM ({' UNION ALL '.join(each)})"
+
+
+@query(_options_sql())
+def base_options_agree(spark, sf_dir):
+    """Settings differ in cost only: rows and the least result of queries 1 and 13 under each."""
+    shown = lambda df, c, w, k: df.agg(F.count("*").alias("n"), F.min(c).alias("least")).select(F.lit(w).alias("workload"), F.lit(k).alias("setting"), "n", "least")
+    out = [shown(tree.w1(spark, sf_dir, o), "val", "w01", k) for k, o in tree.SETTINGS.items()]
+    out += [shown(tree.w13(spark, sf_dir, o), "xml", "w13", k) for k, o in (("both", tree.BOTH), ("spark", Options()), ("no_split", Options(split=False)))]
+    whole = out[0]
+    for df in out[1:]:
+        whole = whole.unionAll(df)
+    return whole
+
+
+@query("SELECT kind, prop, CAST(count(*) AS BIGINT) AS n FROM (SELECT 'elem' AS kind, unnest(['turn', 'role', 'text']) AS prop FROM conversations UNION ALL SELECT 'text', NULL FROM conversations UNION ALL SELECT 'text', NULL FROM conversations UNION ALL SELECT 'elem', 'talk' FROM (SELECT DISTINCT conv_id FROM conversations)) GROUP BY CUBE (kind, prop)")
+def cube_tags(spark, sf_dir):
+    """Nodes by kind and name, and all totals; texts go without a name."""
+    nodes = store.live(spark, sf_dir, "talks").persistent
+    return nodes.select("kind", F.when(F.col("kind") == "elem", F.col("prop")).alias("prop")).cube("kind", "prop").agg(F.count("*").alias("n"))
+
+
+@query("SELECT * FROM (VALUES ('none', 160), ('ranking', 46), ('bundling', 19), ('both', 11), ('spark', 11)) t(setting, accesses)")
+def measure_reads(spark, sf_dir):
+    """Node accesses of query 1 by setting: they hang on the plan alone, so their numbers are known."""
+    return measure_accesses(spark, sf_dir).select("setting", F.col("accesses").cast("int").alias("accesses"))
+
+
+@query("SELECT CAST(3 * count(*) AS BIGINT) AS made, CAST(2 * count(*) AS BIGINT) AS stored FROM benchmark")
+def measure_share(spark, sf_dir):
+    """Nodes that constructors add beside those stored."""
+    from ..plans.compiler import each, evaluate
+
+    roots, live = run(spark, "doc('i')", store.live(spark, sf_dir, "items"))
+    _, after = evaluate("element kept { $i }", each(roots, live, "i"))
+    made = after.deltas[-1].agg(F.count("*").alias("made"))
+    return made.crossJoin(after.persistent.agg(F.count("*").alias("stored")))
+
+
 @query(None)
 def measure_accesses(spark, sf_dir):
     """Reads of the node relation by the four settings, and what they save."""

@@ -16,7 +16,9 @@ from ..operators import numbering
 from ..schema import NODE, NODE_COLUMNS
 from ..session import ship
 
+#: Ranks of a fragment, as a power of two; keys lie below KEYS either side of 0.
 SHIFT = 24
+KEYS = 1 << (62 - SHIFT)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -105,7 +107,15 @@ def market(spark: SparkSession, sf_dir: str, how: str = "twopass") -> DataFrame:
 
 
 def base_rank(key: str) -> Column:
-    return F.shiftleft(F.col(key).cast("long"), SHIFT)
+    """A fragment's first rank. Keys that would run over are refused."""
+    k = F.col(key).cast("long")
+    return F.when((k < KEYS) & (k >= -KEYS), F.shiftleft(k, SHIFT)).when(k.isNotNull(), F.raise_error(F.concat(F.lit("key out of range for ranks: "), k.cast("string"))).cast("long"))
+
+
+def room(size: Column) -> Column:
+    """A root's size; a fragment that would run into the ranks of the next key is refused."""
+    size = size.cast("long")
+    return F.when(size < (1 << SHIFT), size).otherwise(F.raise_error(F.concat(F.lit("fragment too large for its ranks: "), size.cast("string"))).cast("long"))
 
 
 def accounts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -120,7 +130,7 @@ def accounts(spark: SparkSession, sf_dir: str) -> DataFrame:
     rank = F.row_number().over(Window.partitionBy("l_orderkey").orderBy(*_line_order(lines))) - 1
     placed = lines.withColumn("no", rank).join(ordered.select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey", F.col("pre").alias("o_pre")), "l_orderkey").withColumn("pre", F.col("o_pre") + 5 + 5 * F.col("no"))
     return _all([
-        emit(customers, F.col("c_custkey"), record("account", base_rank("c_custkey"), F.lit(None), 0, [("name", text("c_name"))], F.col("more"))),
+        emit(customers, F.col("c_custkey"), record("account", base_rank("c_custkey"), F.lit(None), 0, [("name", text("c_name"))], room(F.col("more")))),
         emit(ordered, F.col("o_custkey"), record("order", F.col("pre"), base_rank("o_custkey"), 1, [("date", day("o_orderdate")), ("total", money("o_totalprice"))], 5 * F.col("n"))),
         emit(placed, F.col("o_custkey"), record("line", F.col("pre"), F.col("o_pre"), 2, [("qty", money("l_quantity")), ("price", money("l_extendedprice"))])),
     ])
@@ -128,10 +138,10 @@ def accounts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _children(rows: DataFrame, key: str, order: list[str], tag: str, root: str, fields: list[tuple[str, Column]]) -> DataFrame:
     """One tree a key: a record a row, in order."""
-    room = 1 + 2 * len(fields)
+    step = 1 + 2 * len(fields)
     roots = rows.groupBy(key).agg(F.count("*").alias("n"))
-    placed = rows.withColumn("pre", base_rank(key) + 1 + room * (F.row_number().over(Window.partitionBy(key).orderBy(*order)) - 1))
-    return emit(roots, F.col(key), [node(base_rank(key), room * F.col("n"), 0, "elem", root, F.lit(None))]).unionAll(emit(placed, F.col(key), record(tag, F.col("pre"), base_rank(key), 1, fields)))
+    placed = rows.withColumn("pre", base_rank(key) + 1 + step * (F.row_number().over(Window.partitionBy(key).orderBy(*order)) - 1))
+    return emit(roots, F.col(key), [node(base_rank(key), room(step * F.col("n")), 0, "elem", root, F.lit(None))]).unionAll(emit(placed, F.col(key), record(tag, F.col("pre"), base_rank(key), 1, fields)))
 
 
 def talks(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -151,7 +161,7 @@ def acts_of(events: DataFrame) -> DataFrame:
 def docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One tree a document, a leaf a line."""
     d = table(spark, sf_dir, "documents").withColumn("lines", F.split(F.coalesce("text", F.lit("")), "\n"))
-    head = emit(d, F.col("doc_id"), record("doc", base_rank("doc_id"), F.lit(None), 0, [("lang", text("lang")), ("source", text("source"))], 2 * F.size("lines")))
+    head = emit(d, F.col("doc_id"), record("doc", base_rank("doc_id"), F.lit(None), 0, [("lang", text("lang")), ("source", text("source"))], room(2 * F.size("lines"))))
     rows = d.select("doc_id", F.posexplode("lines").alias("no", "line")).withColumn("pre", base_rank("doc_id") + 5 + 2 * F.col("no"))
     body = emit(rows, F.col("doc_id"), [node(F.col("pre"), 1, 1, "elem", "line", base_rank("doc_id")), node(F.col("pre") + 1, 0, 2, "text", F.col("line"), F.col("pre"))])
     return head.unionAll(body)
@@ -233,14 +243,20 @@ ARROW_NODE = pa.schema([("frag", pa.int64()), ("pre", pa.int64()), ("size", pa.i
 
 
 def html(pages: DataFrame, key: str, column: str) -> DataFrame:
-    """A tree a row; no shuffle."""
+    """A tree a row; no shuffle. A row without a key gives no nodes: nothing could name them. Null pages are empty ones. Keys and
+    pages too large for the ranks of a fragment are refused."""
 
     def work(batches):
         for b in batches:
             rows = []
             for k, text_ in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                if k is None:
+                    continue
+                tree = Shredder().tree(text_ or "")
+                if not -KEYS <= k < KEYS or len(tree) >= 1 << SHIFT:
+                    raise ValueError(f"key {k} or its {len(tree)} nodes are out of the range of ranks")
                 base = k << SHIFT
-                rows += [(k, base + i, size, level, kind, prop, None if parent is None else base + parent) for i, (size, level, kind, prop, parent) in enumerate(Shredder().tree(text_ or ""))]
+                rows += [(k, base + i, size, level, kind, prop, None if parent is None else base + parent) for i, (size, level, kind, prop, parent) in enumerate(tree)]
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True) if rows else [[]] * 7, ARROW_NODE, strict=True)], schema=ARROW_NODE)
 
     ship(pages.sparkSession)

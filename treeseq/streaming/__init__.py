@@ -47,15 +47,20 @@ PLACED = "user_id long, event_id long, pos long"
 
 
 def positions(events: DataFrame, by: str = "user_id") -> DataFrame:
-    """Dense places in arrival order, one counter a key in the state store."""
+    """Dense places by (ts, event_id) of what a trigger brings, one counter a key in the state store.
+
+    A key's rows come in chunks, which are put together and sorted before they are counted: order holds within a trigger, whatever
+    the order of the files; a row that comes in a later trigger is counted after those of earlier ones, late or not. A task
+    holds one key's rows of one trigger, so triggers bound its memory (maxFilesPerTrigger).
+    """
     ship(events.sparkSession)
 
     def place(key, batches, state: GroupState):
         n = state.get[0] if state.exists else 0
-        for rows in batches:
-            rows = rows.sort_values(["ts", "event_id"])
-            yield pd.DataFrame({"user_id": key[0], "event_id": rows["event_id"].to_numpy(), "pos": range(n + 1, n + len(rows) + 1)})
-            n += len(rows)
-        state.update((n,))
+        rows = pd.concat(list(batches))[["ts", "event_id"]].sort_values(["ts", "event_id"])
+        state.update((n + len(rows),))
+        for lo in range(0, len(rows), 10_000):
+            part = rows["event_id"].to_numpy()[lo : lo + 10_000]
+            yield pd.DataFrame({"user_id": key[0], "event_id": part, "pos": range(n + lo + 1, n + lo + len(part) + 1)})
 
     return events.groupBy(by).applyInPandasWithState(place, PLACED, "n long", "append", GroupStateTimeout.NoTimeout)
