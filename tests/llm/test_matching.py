@@ -76,17 +76,17 @@ def test_blocks_of_items_change_nothing(spark, monkeypatch):
 
 def brute_licence(text, is_file, templates, threshold):
     words = lambda t: [w for w in re.findall(license_scan.WORD, t.lower()) if w not in license_scan.STOP]
-    counts = {k: Counter(words(t)) for k, t in templates.items()}
+    counts = {k: Counter(words(t)) for k, t in license_scan.variants(templates).items()}
     idf = {w: math.log((1 + len(counts)) / (1 + sum(w in c for c in counts.values()))) + 1 for c in counts.values() for w in c}
     weigh = lambda c: {w: n * idf.get(w, math.log(1 + len(counts)) + 1) for w, n in c.items()}
     norm = lambda v: math.sqrt(sum(x * x for x in v.values()))
     best = []
-    for unit in [text] if is_file else re.split(license_scan.UNIT_END, text):
+    for unit in [text] * is_file + re.split(license_scan.UNIT_END, text):
         v = weigh(Counter(words(unit)))
         for name, c in counts.items():
             t = weigh(c)
             if v and (s := round(sum(x * t.get(w, 0) for w, x in v.items()) / norm(v) / norm(t), 9)) >= threshold:
-                best.append((-s, name))
+                best.append((-s, name.split("/")[0]))
     return (min(best)[1], round(-min(best)[0], 6)) if best else (None, None)
 
 
@@ -110,6 +110,14 @@ def test_licences_of_the_given_tables(spark):
     assert sum(r.origin == "header" for r in rows.values()) > 3
 
 
+def test_licence_files_speak_by_their_lines_and_are_inherited(spark):
+    prose = "A long preface that says nothing of rights.\n" * 40
+    files = [(1, "a/LICENSE", f"{prose}Released under the MIT License.\n{prose}"), (2, "a/b/c.py", "code"), (3, "a/d.py", "// SPDX-License-Identifier: Apache-2.0\ncode"), (4, "e/COPYING", "SPDX-License-Identifier: GPL-3.0"), (5, "e/f/g.c", "int x;"), (6, "h.c", "SPDX-License-Identifier: Unheard-1.0")]
+    df = spark.createDataFrame(files, "file_no long, path string, text string")
+    got = {r.file_no: (r.licence, r.origin) for r in license_scan.scan(df).collect()}
+    assert got == {1: ("MIT", "file"), 2: ("MIT", "inherited"), 3: ("Apache-2.0", "header"), 4: ("GPL-3.0", "file"), 5: ("GPL-3.0", "inherited"), 6: (None, "none")}
+
+
 def linked_by_brute_force(rasters, side, zoom):
     """Every pair of images, every pair of keypoints: components by the definition of a link, without tables."""
     m = media_match

@@ -1,7 +1,7 @@
 """License scans, native: sparse TF-IDF cosine to templates, then inheritance from the nearest ancestor directory.
 
-Units of a text are its lines, and sentences within them; a whole file is a unit of its own where its name says that it is a
-licence file. A unit and a template are sparse vectors of words, weighted by count and by rarity among the templates (the
+Units of a text are its lines, and sentences within them; where a file's name says that it is a licence file, the whole text is
+one more. Each licence has its short statement and its SPDX line as templates. A unit and a template are sparse vectors of words, weighted by count and by rarity among the templates (the
 statistics cover the whole template set, which is a bounded parameter; a word of no template has the greatest rarity; stop
 words count nowhere). The
 best template with cosine >= THRESHOLD is a file's licence.
@@ -57,11 +57,16 @@ TEMPLATES = {
 }
 
 
+def variants(templates: dict[str, str]) -> dict[str, str]:
+    """The templates by `name/k`: a licence's statement, and the line that names it by its identifier."""
+    return {f"{k}/0": t for k, t in templates.items()} | {f"{k}/1": f"SPDX-License-Identifier: {k}" for k in templates if k != "Proprietary"}
+
+
 class Weights:
     """Template vectors, rarities, and the words of which a unit must hold one."""
 
     def __init__(self, templates: dict[str, str], threshold: float):
-        counts = {k: Counter(w for w in re.findall(WORD, t.lower()) if w not in STOP) for k, t in templates.items()}
+        counts = {k: Counter(w for w in re.findall(WORD, t.lower()) if w not in STOP) for k, t in variants(templates).items()}
         n, df = len(counts), Counter(w for c in counts.values() for w in c)
         self.idf = {w: math.log((1 + n) / (1 + d)) + 1 for w, d in df.items()}
         self.unknown = math.log(1 + n) + 1
@@ -87,7 +92,7 @@ def scores(files: DataFrame, weights: Weights, threshold: float) -> DataFrame:
     is_file = F.col("path").rlike(LICENCE_FILE)
     low = F.lower("text")
     near = files.where(low.rlike(weights.pattern())).select("file_no", is_file.alias("is_file"), low.alias("text"))
-    units = near.select("file_no", "is_file", F.posexplode(F.when(F.col("is_file"), F.array("text")).otherwise(F.split("text", UNIT_END))).alias("unit", "body"))
+    units = near.select("file_no", "is_file", F.posexplode(F.concat(F.when(F.col("is_file"), F.array("text")).otherwise(F.array().cast("array<string>")), F.split("text", UNIT_END))).alias("unit", "body"))
     units = units.where(F.col("body").rlike(weights.pattern()))
     words = units.select("file_no", "is_file", "unit", F.explode(F.regexp_extract_all("body", F.lit(f"({WORD})"), 1)).alias("word")).where(~F.col("word").isin(sorted(STOP)))
     counted = words.groupBy("file_no", "is_file", "unit", "word").agg(F.count("*").alias("n"))
@@ -97,7 +102,7 @@ def scores(files: DataFrame, weights: Weights, threshold: float) -> DataFrame:
     table = F.broadcast(spark.createDataFrame(weights.rows, "word string, licence string, y double"))
     dots = vectors.select("file_no", "is_file", "unit", "norm", F.explode("known").alias("k")).join(table, F.col("k.word") == F.col("word"))
     cosines = dots.groupBy("file_no", "is_file", "unit", "licence").agg((F.sum(F.col("k.x") * F.col("y")) / F.first("norm")).alias("score"))
-    best = F.min(F.struct((-F.round("score", 9)).alias("s"), F.col("licence").alias("name")))
+    best = F.min(F.struct((-F.round("score", 9)).alias("s"), F.substring_index("licence", "/", 1).alias("name")))
     return cosines.where(F.round("score", 9) >= threshold).groupBy("file_no", "is_file").agg(best.alias("b")).select("file_no", "is_file", F.col("b.name").alias("licence"), (-F.col("b.s")).alias("score"))
 
 
