@@ -15,7 +15,7 @@ contract's hash forces.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 #: Fixed values of the template.
@@ -38,31 +38,40 @@ def unescape(c: Column) -> Column:
 
 def format_conversations(turns: DataFrame) -> DataFrame:
     """conv_id, formatted, targets: array of (no, prompt_end, reply_start, reply_end); offsets are code points from 0."""
-    rows = turns.select("conv_id", F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), escape(F.coalesce("text", F.lit(""))).alias("body")).alias("t"))
-    convs = rows.groupBy("conv_id").agg(F.sort_array(F.collect_list("t")).alias("ts"))
-    piece = lambda t: F.concat(F.lit(OPEN), escape(t["role"]), F.lit(AFTER_ROLE), t["body"], F.lit(CLOSE))
-    convs = convs.select("conv_id", F.transform("ts", lambda t: F.struct(t["role"].alias("role"), F.length(t["body"]).cast("long").alias("n"), piece(t).alias("piece"))).alias("ps"))
-    zero = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<struct<no:int,prompt_end:long,reply_start:long,reply_end:long>>").alias("out"), F.lit(0).alias("no"))
-
-    def place(acc, p):
-        end = acc["at"] + F.length(p["piece"])
-        reply_end = end - len(CLOSE)
-        target = F.struct(acc["no"].alias("no"), (reply_end - p["n"]).alias("prompt_end"), (reply_end - p["n"]).alias("reply_start"), reply_end.alias("reply_end"))
-        return F.struct(end.alias("at"), F.when(p["role"] == "assistant", F.concat(acc["out"], F.array(target))).otherwise(acc["out"]).alias("out"), (acc["no"] + 1).alias("no"))
-
-    return convs.select("conv_id", F.array_join(F.transform("ps", lambda p: p["piece"]), "").alias("formatted"), F.aggregate("ps", zero, place, lambda a: a["out"]).alias("targets"))
-
-
-def expand(formatted: DataFrame) -> DataFrame:
-    """One row an assistant turn: its number, where its prompt ends and the code points under its loss mask."""
-    return formatted.select("conv_id", "formatted", F.explode("targets").alias("x")).select("conv_id", "formatted", "x.*")
+    rows = turns.select("conv_id", "turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
+    # only lengths are taken before the exchange; the written text is made behind it, so that one copy of a text moves
+    n, before = F.length(escape(F.col("text"))).cast("long"), F.length(escape(F.col("role"))) + len(OPEN) + len(AFTER_ROLE)
+    rows = rows.select("*", n.alias("n"), (n + before + len(CLOSE)).alias("piece_chars"))
+    # offsets by a running sum, so that a long conversation costs its turns once; the grouping below needs no second exchange
+    order = Window.partitionBy("conv_id").orderBy("turn", "role", "text")
+    reply_end = F.sum("piece_chars").over(order.rowsBetween(Window.unboundedPreceding, Window.currentRow)) - len(CLOSE)
+    rows = rows.select("*", (F.row_number().over(order) - 1).alias("no"), reply_end.alias("reply_end"))
+    piece = F.concat(F.lit(OPEN), escape(F.col("role")), F.lit(AFTER_ROLE), escape(F.col("text")), F.lit(CLOSE)).alias("piece")
+    start = F.col("reply_end") - F.col("n")
+    target = F.when(F.col("role") == "assistant", F.struct("no", start.alias("prompt_end"), start.alias("reply_start"), "reply_end"))
+    convs = rows.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("no", piece))).alias("ps"), F.sort_array(F.collect_list(target)).alias("targets"))
+    return convs.select("conv_id", F.array_join("ps.piece", "").alias("formatted"), "targets")
+
+
+def expand(formatted: DataFrame, all_conversations: bool = False) -> DataFrame:
+    """One row an assistant turn: its number, where its prompt ends and the code points under its loss mask; columns beside
+    `targets` are kept. all_conversations: one without an assistant gives a row of nulls."""
+    others = [c for c in formatted.columns if c != "targets"]
+    explode = F.explode_outer if all_conversations else F.explode
+    return formatted.select(*others, explode("targets").alias("x")).select(*others, "x.*")
+
+
+def reply(example_text: Column) -> Column:
+    """The text under an example's loss mask, still escaped."""
+    start, end = F.col("reply_start").cast("int"), F.col("reply_end").cast("int")
+    return F.substring(example_text, start + 1, end - start)
 
 
 def materialise(examples: DataFrame) -> DataFrame:
     """Prompt, completion and the example's text; the loss mask covers [reply_start, reply_end) of the text."""
     part = lambda a, b: F.substring(F.col("formatted"), a + 1, b - a)
-    start, end = F.col("reply_start").cast("int"), F.col("reply_end").cast("int")
-    return examples.select("conv_id", "no", part(F.lit(0), F.col("prompt_end").cast("int")).alias("prompt"), part(start, end).alias("completion"), part(F.lit(0), end + len(CLOSE)).alias("text"), "reply_start", "reply_end")
+    end = F.col("reply_end").cast("int")
+    return examples.select("conv_id", "no", part(F.lit(0), F.col("prompt_end").cast("int")).alias("prompt"), reply(F.col("formatted")).alias("completion"), part(F.lit(0), end + len(CLOSE)).alias("text"), "reply_start", "reply_end")
 
 
 def read_back(formatted: Column) -> Column:
@@ -73,14 +82,16 @@ def read_back(formatted: Column) -> Column:
 
 
 def digest(turns: DataFrame) -> DataFrame:
-    """The contract's columns, all of them read from the formatted strings and the examples' masks."""
-    # replies lie in order and do not overlap, so the text under all masks of a conversation is read in place
-    formatted = format_conversations(turns)
-    losses = F.transform("targets", lambda x: F.substring(F.col("formatted"), (x["reply_start"] + 1).cast("int"), (x["reply_end"] - x["reply_start"]).cast("int")))
-    loss = unescape(F.array_join(losses, ""))
-    back = formatted.select("conv_id", F.length("formatted").cast("long").alias("formatted_chars"), read_back(F.col("formatted")).alias("ts"), loss.alias("loss"), F.size("targets").cast("long").alias("n_examples"))
+    """The contract's columns, all of them read from the formatted strings and, for the loss, from the expanded examples."""
+    back = format_conversations(turns).select("*", read_back(F.col("formatted")).alias("ts"))
     said = F.array_join(F.transform("ts", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
-    return back.select("conv_id", F.size("ts").cast("long").alias("n_turns"), F.sha2(said, 256).alias("turns_sha256"), F.length("loss").cast("long").alias("loss_chars"), F.sha2("loss", 256).alias("loss_sha256"), "formatted_chars", "n_examples")
+    whole = ["conv_id", "n_turns", "turns_sha256", "formatted_chars"]
+    read = back.select("conv_id", "formatted", "targets", F.size("ts").cast("long").alias("n_turns"), F.sha2(said, 256).alias("turns_sha256"), F.length("formatted").cast("long").alias("formatted_chars"))
+    # an example's reply is cut out of its string before rows are grouped: what is collected is each reply once
+    examples = expand(read, True).select(*whole, F.when(F.col("no").isNotNull(), F.struct("no", reply(F.col("formatted")).alias("reply"))).alias("x"))
+    convs = examples.groupBy(*whole).agg(F.sort_array(F.collect_list("x")).alias("xs"))
+    loss = convs.select("*", unescape(F.array_join("xs.reply", "")).alias("loss"))
+    return loss.select("conv_id", "n_turns", "turns_sha256", F.length("loss").cast("long").alias("loss_chars"), F.sha2("loss", 256).alias("loss_sha256"), "formatted_chars", F.size("xs").cast("long").alias("n_examples"))
 
 
 #: Fixed rows that the contract adds.
