@@ -46,6 +46,22 @@ def _leaves(plan, seen: set[str]) -> int:
     return int(bool(re.search(r"\b(pre|frag|parent|level|kind|prop)#", text)))
 
 
+def moved(spark, make) -> dict[str, int]:
+    """Bytes that the stages of a query write to shuffles and spill to disk, those run while its plan is built among them."""
+    jvm, store = spark.sparkContext._jvm, spark.sparkContext._jsc.sc().statusStore()
+    none = spark.sparkContext._gateway.new_array(jvm.double, 0)
+
+    def stages():
+        found = store.stageList(None, False, False, none, jvm.java.util.ArrayList())
+        return {(s.stageId(), s.attemptId()): s for s in (found.apply(i) for i in range(found.size()))}
+
+    before = set(stages())
+    make().write.format("noop").mode("overwrite").save()
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    new = [s for k, s in stages().items() if k not in before]
+    return {"shuffled": sum(s.shuffleWriteBytes() for s in new), "spilled": sum(s.diskBytesSpilled() for s in new), "stages": len(new)}
+
+
 def plan_shape(df: DataFrame) -> dict[str, int]:
     """Joins, aggregates (distincts among them), windows, exchanges and sorts of the physical plan."""
     text = df._jdf.queryExecution().executedPlan().toString()

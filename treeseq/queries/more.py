@@ -9,6 +9,7 @@ from pyspark.sql.functions import pandas_udf, udtf
 from .. import baselines, functions, measure, streaming
 from ..operators import paths
 from ..plans.compiler import run
+from ..plans.sqltext import keys_sql
 from ..schema import Options
 from ..session import place, ship
 from ..sources import encode, store
@@ -178,8 +179,7 @@ def acts_session(spark, sf_dir):
 def _drained(spark, build, name):
     """A bounded stream run to its end into a table, so that a query can return it."""
     out, state = place(spark, f"stream-{name}"), place(spark, f"state-{name}")
-    q = build.writeStream.format("parquet").outputMode("append").option("path", out).option("checkpointLocation", state).trigger(availableNow=True).start()
-    q.awaitTermination()
+    streaming.drain(build, out, state)
     return spark.read.schema(build.schema).parquet(out)
 
 
@@ -228,6 +228,68 @@ def udf_call(spark, sf_dir):
     return run(spark, "for $x in ('a', 'b') return shout($x)")[0].select(F.row_number().over(tree._by_pos()).cast("long").alias("pos"), "val")
 
 
+def _text(spark, sf_dir, carrier, query):
+    """A query by way of its SQL text: places p0, p1, .. with pre and val."""
+    view = f"nodes_of_{carrier}"
+    store.live(spark, sf_dir, carrier).persistent.createOrReplaceTempView(view)
+    return spark.sql(keys_sql(query, nodes=view))
+
+
+@query(tree.W1.replace("CAST(1 AS BIGINT) AS pos, ", ""))
+def sql_w01(spark, sf_dir):
+    """Query 1 as SQL text; texts are compared where they lie, so nothing looks below a leaf."""
+    return _text(spark, sf_dir, "market", "for $c in doc('m')/regions/region/nation/customer[custkey/text()='77'] return data($c/name/text())").select("val")
+
+
+@query(tree.W6)
+def sql_w06(spark, sf_dir):
+    """Query 6 as SQL text: a name and a count for each region, told apart by their branch."""
+    rows = _text(spark, sf_dir, "market", "for $r in doc('m')/regions/region return (data($r/name/text()), count($r//customer))")
+    return rows.groupBy("p0").agg(F.max(F.when(F.col("p1") == 0, F.col("val"))).alias("region"), F.max(F.when(F.col("p1") == 1, F.col("val"))).cast("long").alias("n")).select("region", "n")
+
+
+@query("SELECT conv_id, CAST(count(*) AS BIGINT) AS n FROM conversations GROUP BY conv_id HAVING count(*) FILTER (role = 'assistant') > 0")
+def sql_quantifier(spark, sf_dir):
+    rows = _text(spark, sf_dir, "talks", "for $t in doc('t') where some $u in $t/turn satisfies $u/role/text() = 'assistant' return count($t/turn)")
+    return rows.select(tree.key_of("p0").alias("conv_id"), F.col("val").cast("long").alias("n"))
+
+
+@query("SELECT conv_id, role FROM conversations QUALIFY row_number() OVER (PARTITION BY conv_id ORDER BY turn) = 2")
+def sql_position(spark, sf_dir):
+    rows = _text(spark, sf_dir, "talks", "for $t in doc('t') return string($t/turn[2]/role)")
+    return rows.where("val <> ''").select(tree.key_of("p0").alias("conv_id"), F.col("val").alias("role"))
+
+
+@query("SELECT page_id, CAST(len(regexp_extract_all(html, '<p[ >]')) + len(regexp_extract_all(html, '<li[ >]')) + len(regexp_extract_all(html, '<h1[ >]')) AS BIGINT) AS n FROM pages")
+def sql_w07(spark, sf_dir):
+    rows = _text(spark, sf_dir, "pages", "for $d in doc('p') return count($d//p) + count($d//li) + count($d//h1)")
+    return rows.select(tree.key_of("p0").alias("page_id"), F.col("val").cast("long").alias("n"))
+
+
+@query("SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, CAST(count(*) AS BIGINT) AS n, CAST(sum(CAST(value AS DECIMAL(18,4))) AS DECIMAL(18,2)) AS s FROM events GROUP BY date_trunc('day', ts) HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR")
+def acts_late(spark, sf_dir):
+    """Windows counted on a stream that stops, gets rows a window late, and goes on from its checkpoint: what the watermark has
+    closed is out once, late rows change nothing, and windows still open are not out yet."""
+    events = _events(spark, sf_dir)
+    source, out, state = (place(spark, f"late-{x}") for x in ("source", "out", "state"))
+    late = events.where(F.col("ts") < events.agg((F.max("ts") - F.expr("INTERVAL 2 DAYS")).alias("t")).first().t)
+    for rows in (events, late, events.limit(0)):
+        rows.write.mode("append").parquet(source)
+        streaming.drain(streaming.counts(store.stream(spark, source, events.schema)), out, state)
+    return _shown(spark.read.schema("start timestamp, n long, s decimal(28,4)").parquet(out))
+
+
+@query(None)
+def measure_shuffle(spark, sf_dir):
+    """Bytes shuffled and spilled by queries 1 and 13, by setting."""
+    rows = []
+    for workload, make, settings in (("w01", tree.w1, tree.SETTINGS), ("w13", tree.w13, {"spark": Options(), "no_split": Options(split=False)})):
+        for name, options in settings.items():
+            moved = measure.moved(spark, lambda make=make, options=options: make(spark, sf_dir, options))
+            rows.append((workload, name, moved["shuffled"], moved["spilled"]))
+    return spark.createDataFrame(rows, "workload string, setting string, shuffled long, spilled long")
+
+
 @udtf(returnType="kind string, prop string, level int")
 class ShredPage:
     def eval(self, html: str):

@@ -43,6 +43,11 @@ def counts(events: DataFrame, kind: str = "tumbling", delay: str = "1 hour") ->
     return out.select(F.col("w.start").alias("start"), *([F.col("user_id")] if kind == "session" else []), "n", "s")
 
 
+def drain(stream: DataFrame, out: str, state: str) -> None:
+    """What is there now, appended to a table; the next call with this state goes on behind it, and repeats nothing."""
+    stream.writeStream.format("parquet").outputMode("append").option("path", out).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+
+
 PLACED = "user_id long, event_id long, pos long"
 
 
