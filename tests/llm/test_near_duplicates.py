@@ -109,3 +109,14 @@ def test_components_of_a_long_chain(spark):
     links = spark.createDataFrame([(int(order[i]), int(order[i + 1])) for i in range(n - 1)] + [(500, 501)], "a long, b long")
     got = {r.node: r.label for r in components.label_components(links).collect()}
     assert got == {**dict.fromkeys(range(n), 0), 500: 500, 501: 500}
+
+
+def test_rows_without_a_doc_id_are_linked_like_others(spark):
+    one, two = ("one two three four five six seven eight nine ten", "alpha beta gamma delta epsilon zeta eta theta iota")
+    rows = [(7, one), (None, one), (None, two), (None, two), (3, "z y x w v u"), (None, ""), (None, None), (-5, "z y x w v u")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = sorted((tuple(r) for r in shingle_join.join(df).collect()), key=str)
+    want = [(7, 6, 7), (None, 6, 7), (None, 5, None), (None, 5, None), (3, 2, -5), (-5, 2, -5), (None, 0, None), (None, 0, None)]
+    assert got == sorted(want, key=str)
+    none = spark.createDataFrame([(None, one), (None, one)], "doc_id long, text string")
+    assert [tuple(r) for r in shingle_join.join(none).collect()] == [(None, 6, None)] * 2

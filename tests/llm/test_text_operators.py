@@ -166,3 +166,17 @@ def test_queries_cover_whole_tables(spark, sf):
     n = spark.read.parquet(f"{sf}/documents.parquet").count()
     for name in ("op3_secret_scans", "op9_token_counts"):
         assert QUERIES[name](spark, sf).select("doc_id").distinct().count() == n
+
+
+def test_rows_without_a_doc_id_stay(spark):
+    rows = [(None, "some words of one text " * 900), (None, "some words of one text " * 900), (None, "other words"), (None, None), (4, "other words"), (4, "other words")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    assert sorted(str(r.doc_id) for r in secret_scan.find_secrets(df).collect()) == ["4", "4"] + ["None"] * 4
+    assert sorted((str(r.doc_id), r.n_bytes) for r in token_count.count_tokens(df, vocabulary(BYTE)).collect()) == sorted((str(i), len(t or "")) for i, t in rows)
+    pieces = bin_pack.pack(df, vocabulary(WORD)).collect()
+    assert len({(r.sequence_id, r.offset) for r in pieces}) == len(pieces)
+    ends = {}
+    for r in sorted(pieces, key=lambda r: (r.sequence_id, r.offset)):
+        assert r.offset == ends.get(r.sequence_id, 0)
+        ends[r.sequence_id] = r.offset + r.length
+    assert max(ends.values()) <= 4096 and sum(r.piece == 0 for r in pieces) == 6 and sum(r.piece == 1 for r in pieces) == 2

@@ -17,7 +17,8 @@
 The order only decides what is compared, never what is linked, so a full sketch costs time, not links.
 
 Defined results: null or empty text (or none with a word): empty set, component is the document itself; repeated rows and
-equal texts are one component; a row without doc_id gives none; an empty table gives no rows; other columns are ignored.
+equal texts are one component; a row without doc_id is a document as well, whose component_id is the smallest doc_id that it
+reaches, null if it reaches none; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -457,7 +458,16 @@ def opened(pairs: DataFrame, groups: DataFrame, size: int) -> DataFrame:
 def join(docs: DataFrame, size: int = WORDS, bits: int = SKETCH_BITS) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest linked doc_id)."""
     common.ship(docs.sparkSession)
-    return components_of(common.cut(hashed(docs, size, bits)), size, bits)
+    table = common.cut(hashed(docs, size, bits))
+    nameless = F.col("doc_id").isNull() & F.col("cell").isNull()
+    found = table.agg(F.max("doc_id").alias("top"), F.count_if(nameless).alias("n")).first()
+    if not found.n:
+        return components_of(table, size, bits)
+    # rows without a doc_id go under numbers above all that are there, so that a true doc_id is always the smaller one
+    top = -1 if found.top is None else found.top
+    named = table.withColumn("doc_id", F.when(nameless, F.lit(top + 1) + F.monotonically_increasing_id()).otherwise(F.col("doc_id")))
+    own = lambda c: F.when(F.col(c) <= top, F.col(c)).alias(c)
+    return components_of(named, size, bits).select(own("doc_id"), "n_shingles", own("component_id"))
 
 
 def components_of(table: DataFrame, size: int, bits: int) -> DataFrame:
