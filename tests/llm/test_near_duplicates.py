@@ -120,3 +120,16 @@ def test_rows_without_a_doc_id_are_linked_like_others(spark):
     assert got == sorted(want, key=str)
     none = spark.createDataFrame([(None, one), (None, one)], "doc_id long, text string")
     assert [tuple(r) for r in shingle_join.join(none).collect()] == [(None, 6, None)] * 2
+
+
+def test_hashing_many_texts_takes_no_more_memory_than_a_few(monkeypatch):
+    import tracemalloc
+
+    texts = [f"{i} {'some words of a long text ' * 2000}".encode() for i in range(200)]
+    tracemalloc.start()
+    got = shingle_join.shingles(texts)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 6 * sum(map(len, texts))
+    monkeypatch.setattr(shingle_join, "AT_ONCE", 10**9)
+    assert all((a == b).all() for a, b in zip(got, shingle_join.shingles(texts), strict=True))

@@ -40,6 +40,8 @@ GROUP, LEADERS, HOT = 64, 24, 24
 SKETCH_BITS = 24
 #: Groups that share a cell, beyond which they are first joined along it.
 LONG = 24
+#: Bytes of text hashed at once (some fifty bytes of memory each), and hashes of opened groups kept at hand.
+AT_ONCE, AT_HAND = 500_000, 2_000_000
 P = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -72,7 +74,11 @@ def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def shingles(texts: list[bytes], size: int = WORDS) -> list[np.ndarray]:
-    """Sorted distinct hashes of each text's shingles."""
+    """Sorted distinct hashes of each text's shingles; a few texts at a time, however many there are."""
+    return [s for i, j in common.slices(texts, AT_ONCE) for s in _shingles(texts[i:j], size)]
+
+
+def _shingles(texts: list[bytes], size: int) -> list[np.ndarray]:
     w, bounds = word_hashes(texts)
     n, out = len(w), []
     if n >= size:
@@ -434,13 +440,16 @@ def opened(pairs: DataFrame, groups: DataFrame, size: int) -> DataFrame:
 
     def work(batches):
         recent: dict = {}
+        held = 0
 
         def load(gid, data):
+            nonlocal held
             if gid not in recent:
-                if len(recent) > 64:
-                    recent.pop(next(iter(recent)))
                 members = shingles(unpack_texts(data), size)
                 recent[gid] = members, np.unique(np.concatenate(members)) if len(members) > 1 else members[0]
+                held += sum(map(len, members))
+                while len(recent) > 1 and (held > AT_HAND or len(recent) > 65):
+                    held -= sum(map(len, recent.pop(next(iter(recent)))[0]))
             return recent[gid]
 
         for batch in batches:
