@@ -47,3 +47,21 @@ def test_a_constant_compares_item_by_item_as_a_sequence_of_one(spark):
         for op in ("=", "!=", "<", "<=", ">", ">="):
             got = sorted(r.iter for r in sequences.against(q, op, const).collect())
             assert got == sorted(r.iter for r in sequences.general(q, one, op).collect()), (op, const)
+
+
+BY_ORDER = ["cmp_equal", "cmp_ne", "cmp_order", "ebv_loop", "elem_empty", "external_variable", "external_variables", "fn_aggregates", "fn_arith", "fn_dates", "fn_distinct_values", "fn_numbers"]
+
+
+@pytest.mark.parametrize("name", BY_ORDER)
+def test_jobs_on_orders_have_every_order_and_equal_their_sql(spark, sf, name):
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW orders AS SELECT * FROM '{sf}/orders.parquet'")
+    want = db.execute(entry.oracle_sql()[name])
+    columns = [d[0] for d in want.description]
+    got = [tuple(r) for r in entry.queries()[name](spark, sf).select(*columns).collect()]
+    assert sorted(got) == sorted(want.fetchall())
+    assert len({r[0] for r in got}) == db.execute("SELECT count(*) FROM orders").fetchone()[0]
