@@ -21,6 +21,7 @@ def label_components(links: DataFrame) -> DataFrame:
         jump = labels.select(F.col("node").alias("label"), F.col("label").alias("next"))
         moved = lower.join(jump, "label", "left").select("node", "old", F.least("label", F.coalesce("next", "label")).alias("label"))
         moved = common.cut(moved)
-        labels = moved.select("node", "label")
+        labels = common.same_place(moved.select("node", "label"), moved)
         if not moved.where("label <> old").limit(1).count():
+            common.forget(both)
             return labels

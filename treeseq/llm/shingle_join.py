@@ -476,34 +476,41 @@ def join(docs: DataFrame, size: int = WORDS, bits: int = SKETCH_BITS) -> DataFra
     top = -1 if found.top is None else found.top
     named = table.withColumn("doc_id", F.when(nameless, F.lit(top + 1) + F.monotonically_increasing_id()).otherwise(F.col("doc_id")))
     own = lambda c: F.when(F.col(c) <= top, F.col(c)).alias(c)
-    return components_of(named, size, bits).select(own("doc_id"), "n_shingles", own("component_id"))
+    return components_of(common.same_place(named, table), size, bits).select(own("doc_id"), "n_shingles", own("component_id"))
 
 
 def components_of(table: DataFrame, size: int, bits: int) -> DataFrame:
-    """Steps 2 to 5 on the rows of step 1."""
+    """Steps 2 to 5 on the rows of step 1, a table that is removed. What a step has written goes when it is read for the last time, so that the disk holds one
+    step's texts and cells, not all."""
     spark = table.sparkSession
     logs = spark.sparkContext.broadcast(sketch_of(table, bits))
     made = common.cut(grouped(table, size))
+    common.forget(table)
     groups = made.where(F.col("sets").isNotNull()).select("gid", "part", "sets", "least", "second")
     heads = groups.where("gid = part")
-    links = made.where(F.col("a").isNotNull()).select("a", "b").unionAll(leader_links(heads, "least", size)).unionAll(leader_links(heads, "second", size))
-    links = common.cut(links)
-    parts = label_components(links)
+    joined = common.cut(made.where(F.col("a").isNotNull()).select("a", "b").unionAll(leader_links(heads, "least", size)).unionAll(leader_links(heads, "second", size)))
+    parts = label_components(joined)
     named = groups.withColumn("part", F.col("gid")).join(parts.withColumnRenamed("node", "gid"), "gid", "left").withColumn("part", F.coalesce("label", "gid")).drop("label")
     shared = common.cut(candidates(matrix(named, logs, bits, size)))
     logs.destroy()  # what it was for is written; driver and executors need not hold the sketch any longer
+    common.forget(parts)
     pairs = shared.where("b IS NOT NULL").select("a", "b").distinct()
     # first one or two candidates of each group: in a family of near copies they join most, and the rest fall away unseen
     few = common.cut(pairs.groupBy("a").agg(F.min("b").alias("b")).unionAll(pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")).distinct())
-    links = common.cut(links.unionAll(opened(few, groups, size)))
+    links = common.cut(joined.unionAll(opened(few, groups, size)))
+    common.forget(joined)
     labels = label_components(links)
     name = lambda c: labels.withColumnsRenamed({"node": c, "label": f"{c}_part"})
     long = shared.where("b IS NULL").join(name("a"), "a", "left").select("token", F.col("a").alias("gid"), F.coalesce("a_part", "a").alias("part"), "lo", "hi", "rest")
     pairs = pairs.unionAll(candidates(long, None).select("a", "b")).distinct()
     left = pairs.join(name("a"), "a", "left").join(name("b"), "b", "left").where("coalesce(a_part, a) <> coalesce(b_part, b)").select("a", "b")
-    more = opened(left.join(few, ["a", "b"], "left_anti"), groups, size)
-    labels = label_components(links.unionAll(more))
-    member = made.where(F.col("doc_id").isNotNull()).select("doc_id", "n", "gid")
+    left = common.cut(left.join(few, ["a", "b"], "left_anti"))
+    common.forget(shared, few, labels)
+    every = common.cut(links.unionAll(opened(left, groups, size)))
+    common.forget(left, links)
+    labels = label_components(every)
+    member = common.cut(made.where(F.col("doc_id").isNotNull()).select("doc_id", "n", "gid"))
+    common.forget(every, made)
     return member.join(labels.withColumnRenamed("node", "gid"), "gid", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("label", "gid").alias("component_id"))
 
 
@@ -518,7 +525,7 @@ def keep_one(docs: DataFrame) -> DataFrame:
     rows = docs.select(F.monotonically_increasing_id().alias("doc_id"), "text", docs["doc_id"].cast("long").alias("own"), *(h.alias(c) for c, h in hashes.items()))
     # written with the hashes: from here on a row's number hangs on no second reading of the documents
     table = common.cut(hashed(rows, WORDS, SKETCH_BITS, ("own", "h1", "h2")))
-    names = table.where(F.col("doc_id").isNotNull()).select("doc_id", "own", "h1", "h2")
+    names = common.cut(table.where(F.col("doc_id").isNotNull()).select("doc_id", "own", "h1", "h2"))
     equal = components_of(table, WORDS, SKETCH_BITS).join(names, "doc_id").groupBy("component_id", "own", "h1", "h2").agg(F.count("*").alias("n"))
     first = equal.groupBy("component_id").agg(F.min(F.struct(F.col("own").isNull().alias("last"), "own", "h1", "h2", "n")).alias("k"))
     kept = common.cut(first.groupBy("k.own", "k.h1", "k.h2").agg(F.sum("k.n").alias("n")))
