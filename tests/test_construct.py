@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
-from treeseq.operators import paths, rangejoin
+from treeseq.operators import construct, paths, rangejoin
 from treeseq.plans.compiler import each, evaluate, run
 from treeseq.schema import Options, facts
 from treeseq.session import PLACES
@@ -83,3 +83,49 @@ def test_wide_items_twice_and_atoms_between(spark, sf):
     assert texts == ["1 2", "x", "y z"]
     assert delta.groupBy("pre").count().where("count > 1").isEmpty()
     assert delta.where("level > 0").join(delta.select(F.col("pre").alias("up"), F.col("level").alias("above")), F.col("parent") == F.col("up")).where("level = above + 1").count() == delta.count() - 1
+
+
+def shuffled_by_stage(spark, make) -> int:
+    """The most rows that one stage of a call writes to its shuffle."""
+    jvm, status = spark.sparkContext._jvm, spark.sparkContext._jsc.sc().statusStore()
+    none = spark.sparkContext._gateway.new_array(jvm.double, 0)
+
+    def stages():
+        spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+        found = status.stageList(None, False, False, none, jvm.java.util.ArrayList())
+        return {(s.stageId(), s.attemptId()): s.shuffleWriteRecords() for s in (found.apply(i) for i in range(found.size()))}
+
+    before = stages()
+    make()
+    return max(n for k, n in stages().items() if k not in before)
+
+
+@pytest.mark.parametrize("sizes", ["slot", "exact"])
+def test_many_copies_are_moved_a_slice_at_a_time(spark, sf, no_broadcast, monkeypatch, sizes):
+    """More than a slice holds: the same nodes, and no stage moves more than about a slice of them."""
+    options = Options(sizes=sizes)
+    orders, live = run(spark, "doc('m')/orders/order", store.live(spark, sf, "market"))
+    make = lambda: evaluate("element o { $o/line, 'x', $o/date }", each(orders, live, "o", options))[1].deltas[-1]
+    whole = sorted(map(tuple, make().collect()))
+    monkeypatch.setattr(construct, "SLICE", 15_000)
+    out = []
+    most = shuffled_by_stage(spark, lambda: out.append(make()))
+    assert sorted(map(tuple, out[0].collect())) == whole
+    assert len(whole) > 70_000 and most < 20_000, most
+
+
+def test_wide_copies_in_slices(spark, sf, no_broadcast, monkeypatch):
+    """Subtrees above the block width that cross the slices' ends."""
+    accounts, live = run(spark, "doc('a')", store.live(spark, sf, "accounts"))
+    make = lambda: evaluate("element entry { $a, $a/order }", each(accounts, live, "a"))[1].deltas[-1]
+    whole = sorted(map(tuple, make().collect()))
+    monkeypatch.setattr(construct, "SLICE", 6_000)
+    assert sorted(map(tuple, make().collect())) == whole and len(whole) > 50_000
+
+
+def test_slack_leaves_no_nodes_of_its_settings(spark, sf):
+    since = len(PLACES)
+    rows = entry.queries()["measure_slack"](spark, sf)
+    left = [p.rsplit("/", 1)[-1].split("-")[0] for p in PLACES[since:] if spark._jvm.java.io.File(p.removeprefix("file://")).exists()]
+    assert not {"delta", "numbered", "domain"} & set(left)
+    assert rows.count() == 2
