@@ -157,6 +157,21 @@ def test_media_components_equal_brute_force(spark, few):
     assert [got[i] for i in range(len(data))] == want and len(set(want)) < 45
 
 
+def test_meetings_of_near_copies_grow_in_proportion(spark, monkeypatch):
+    """Rows of a word meet one of them, not one another: twice the near copies meet about twice as often, and stay one component."""
+    rng, met, consensus = np.random.default_rng(3), [], media_match.consensus
+    base = rng.normal(size=64)
+    copies = [base + rng.normal(size=64) * 0.01 for _ in range(24)]
+    monkeypatch.setattr(media_match, "consensus", lambda m, thumbs: met.append(m.count()) or consensus(m, thumbs))
+    times = []
+    for n in (12, 24):
+        met.clear()
+        got = {r.component_id for r in media_match.match(pictures(spark, enumerate(copies[:n])), 8).collect()}
+        assert got == {0}
+        times.append(sum(met))
+    assert times[1] < 3 * times[0], times
+
+
 def test_edited_copies_are_found_and_others_are_not(spark):
     """300 rasters as the registered query sees them: what share of each kind of edit is linked, and nothing else."""
     rng = np.random.default_rng(6)

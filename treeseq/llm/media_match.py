@@ -9,9 +9,10 @@
    Fisher's transform of their correlation, by the share of the first that is covered (at least
    OVERLAP), reaches AGREE: a correlation of 0.69 if all is covered, 0.94 for a half.
 
-Equal rasters are one image from the start. A word of up to `few` rows gives all its meetings. A commoner one gives those with two
-of its rows first; when links so far are components, those between different components, all of them: what is left out lies
-inside a component already, and components are what is returned. No link between two of them is lost.
+Equal rasters are one image from the start. A word gives its meetings with one of its rows first, as many as it has rows; when
+links so far are components, those between different components, all of them: what is left out lies inside a component already,
+and components are what is returned. No link between two of them is lost. Words of up to `few` rows are read from the points again
+for it; what commoner ones hold is written, and the largest component of such a word does not meet itself.
 
 Defined results: a null, empty or ragged raster, and one without a keypoint, is linked with its equals only; repeated rows are one
 component; a row without image_id gets the component of its equals, or null; an empty table gives no rows; other columns are ignored.
@@ -22,7 +23,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
@@ -32,7 +33,7 @@ SCALES = (1.0, 0.87, 0.76, 0.66)
 #: Least relative corner response, half widths of suppression, border, near and far patch.
 RESPONSE, NEAR, MARGIN, PATCH, AROUND = 0.02, 1, 3, 9, 20
 WORDS, WIDTH = 5, 25
-#: Far bits, of 128, that a meeting may differ in; what cells must agree to; rows of a word that all meet.
+#: Far bits, of 128, that a meeting may differ in; what cells must agree to; rows of a word above which it is common.
 FAR_BITS, AGREE, OVERLAP, FEW = 23, 0.85, 0.35, 32
 #: Cells a side when images are laid over each other; pixels a side kept for it.
 GRID, THUMB = 16, 16
@@ -225,6 +226,22 @@ def meetings(left: DataFrame, right: DataFrame, *columns: str, condition=None) -
     return l.join(r, "word").where(test).select(F.col("image").alias("a"), F.col("image2").alias("b"), F.col("place").alias("p"), F.col("place2").alias("q"))
 
 
+def seat_of(full: Column) -> Column:
+    """The row at full size that stands for its word: the least by a hash of the image."""
+    return F.min_by(F.when(full, F.struct(*MET)), F.when(full, F.struct(F.xxhash64("image"), "place")))
+
+
+def first_meetings(rare: DataFrame) -> DataFrame:
+    """Meetings of the rows of rare words with the seat of their word: in place, as all of such a word is few rows."""
+    full = F.col("place").bitwiseAND(255) == 0
+    rows = rare.withColumn("x", seat_of(full).over(Window.partitionBy("word")))
+    bits = lambda c: F.bit_count(F.col(c).bitwiseXOR(F.col(f"x.{c}")))
+    rows = rows.where((F.col("image") != F.col("x.image")) & (bits("far") + bits("rim") <= FAR_BITS))
+    left = full & (F.col("image") < F.col("x.image"))  # the lesser one at full size is laid under the other
+    pick = lambda c, y, z: F.when(left, F.col(y)).otherwise(F.col(z)).alias(c)
+    return rows.select(pick("a", "image", "x.image"), pick("b", "x.image", "image"), pick("p", "place", "x.place"), pick("q", "x.place", "place"))
+
+
 def proposals(met: DataFrame) -> DataFrame:
     """One meeting for each transform (turns of 30 degrees, shifts of an eighth of a side) that a pair of images is proposed."""
     angle = lambda c: F.shiftright(c, 8).bitwiseAND(0xFFFF)
@@ -262,28 +279,31 @@ def match(images: DataFrame, side: int, zoom: int = 4, few: int = FEW) -> DataFr
     first = rows.groupBy("fp").agg(F.min("image_id").alias("rep"), F.first("pixels", ignorenulls=True).alias("pixels"))
     table = common.cut(points_table(first.where("rep IS NOT NULL AND pixels IS NOT NULL").select(F.col("rep").alias("image"), "pixels"), side, zoom))
     thumbs = table.where("place IS NULL").select("image", "thumb", "n_points")
-    words = F.posexplode("words").alias("t", "w")
-    cells = table.where("place IS NOT NULL").select(*MET, words).select((F.shiftleft(F.col("t").cast("long"), 32) + F.col("w")).alias("word"), *MET)
+    points, words = table.where("place IS NOT NULL"), F.posexplode("words").alias("t", "w")
+    spread = lambda rows, *more: rows.select(*MET, *more, words).select((F.shiftleft(F.col("t").cast("long"), 32) + F.col("w")).alias("word"), *MET, *more)
+    cells = spread(points)
     sizes = cells.groupBy("word").agg(F.count("*").alias("n"))
     common_words = common.cut(sizes.where(F.col("n") > few).select("word"))
-    rare = cells.join(common_words, "word", "left_anti")
     hot = common.cut(cells.join(common_words, "word", "left_semi"))
-    # two rows of each common word, the least and the greatest by a hash of the image, stand for it at first
-    full = F.col("place").bitwiseAND(255) == 0
-    seat, order = F.when(full, F.struct(*MET)), F.xxhash64("image")
-    seats = hot.groupBy("word").agg(F.min_by(seat, F.when(full, order)).alias("x"), F.max_by(seat, F.when(full, order)).alias("y"))
-    seats = seats.select("word", F.explode(F.array_distinct(F.array("x", "y"))).alias("s")).where("s IS NOT NULL").select("word", "s.*")
-    links = common.cut(consensus(meetings(rare, rare).unionAll(meetings(seats, hot)).unionAll(meetings(hot, seats)), thumbs))
+    # one row of each word stands for it at first
+    seats = hot.groupBy("word").agg(seat_of(F.col("place").bitwiseAND(255) == 0).alias("s")).where("s IS NOT NULL").select("word", "s.*")
+    rare = cells.join(common_words, "word", "left_anti")
+    links = common.cut(consensus(first_meetings(rare).unionAll(meetings(seats, hot)).unionAll(meetings(hot, seats)), thumbs))
+    labels = label_components(links)
+    # what words hold of other components meets now, rare words first
+    label, apart = lambda c: labels.select(F.col("node").alias("image"), F.col("label").alias(c)), F.col("label") != F.col("label2")
+    known = spread(points.join(label("known"), "image", "left").withColumn("label", F.coalesce("known", "image")), "label")
+    rare = known.join(common_words, "word", "left_anti")
+    links = common.cut(links.unionAll(consensus(meetings(rare, rare, "label", condition=apart), thumbs)))
     common.forget(common_words)
     labels = label_components(links)
-    # what common words hold of other components meets now; the largest component of a word does not meet itself
-    told = hot.join(labels.select(F.col("node").alias("image"), "label"), "image", "left").withColumn("label", F.coalesce("label", "image"))
+    told = hot.join(label("label"), "image", "left").withColumn("label", F.coalesce("label", "image"))
     told = common.cut(told)
     common.forget(hot)
     per = told.groupBy("word", "label").agg(F.count("*").alias("n"))
     most = per.groupBy("word").agg(F.max(F.struct("n", "label")).alias("m"), F.count("*").alias("k")).where("k > 1").select("word", F.col("m.label").alias("most"))
     held = common.cut(told.join(most, "word"))
-    rest, apart = held.where("label <> most"), F.col("label") != F.col("label2")
+    rest = held.where("label <> most")
     met = meetings(rest, held, "label", condition=apart).unionAll(meetings(held.where("label = most"), rest, "label", condition=apart))
     more = consensus(met, thumbs)
     every = common.cut(links.unionAll(more))
