@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from treeseq.llm import decontaminate, language_id, license_scan, media_match, secret_scan
+from treeseq.llm import components, decontaminate, language_id, license_scan, media_match, secret_scan
 from treeseq.llm.queries import QUERIES
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
@@ -172,6 +172,29 @@ def test_meetings_of_near_copies_grow_in_proportion(spark, monkeypatch):
     assert times[1] < 3 * times[0], times
 
 
+def test_a_link_is_followed_by_one_labelling(spark, monkeypatch):
+    """Later labellings get the links found since, not those before again; twice the near copies have about twice the links."""
+    rng, found, followed = np.random.default_rng(3), [], []
+    consensus, label = media_match.consensus, components.label_components
+    base = rng.normal(size=64)
+    copies = [base + rng.normal(size=64) * 0.01 for _ in range(48)]
+
+    def counted(links):
+        followed.append(links.count())
+        return label(links)
+
+    monkeypatch.setattr(media_match, "consensus", lambda m, thumbs: found.append(consensus(m, thumbs).count()) or consensus(m, thumbs))
+    for module in (media_match, components):
+        monkeypatch.setattr(module, "label_components", counted)
+    links = []
+    for n in (24, 48):
+        found.clear(), followed.clear()
+        assert {r.component_id for r in media_match.match(pictures(spark, enumerate(copies[:n])), 8).collect()} == {0}
+        assert sum(followed) == sum(found) > 0, (followed, found)
+        links.append(sum(found))
+    assert links[1] < 3 * links[0], links
+
+
 def test_edited_copies_are_found_and_others_are_not(spark):
     """300 rasters as the registered query sees them: what share of each kind of edit is linked, and nothing else."""
     rng = np.random.default_rng(6)

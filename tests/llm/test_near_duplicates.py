@@ -111,6 +111,17 @@ def test_components_of_a_long_chain(spark):
     assert got == {**dict.fromkeys(range(n), 0), 500: 500, 501: 500}
 
 
+def test_components_after_more_links(spark):
+    """Links between labels, between nodes that are none, from new nodes, to new nodes below every label, and within a component."""
+    pairs = lambda rows: spark.createDataFrame(rows, "a long, b long")
+    first, more = [(5, 6), (6, 7), (10, 11), (20, 21), (30, 31)], [(7, 11), (11, 40), (50, 51), (3, 21), (30, 31)]
+    labels = components.label_components(pairs(first))
+    got = {r.node: r.label for r in components.merge_components(labels, pairs(more)).collect()}
+    assert got == {r.node: r.label for r in components.label_components(pairs(first + more)).collect()}
+    assert components.merge_components(labels, pairs(more)).count() == len(got) == 13
+    assert sorted(components.merge_components(labels, pairs([])).collect()) == sorted(labels.collect())
+
+
 def test_rows_without_a_doc_id_are_linked_like_others(spark):
     one, two = ("one two three four five six seven eight nine ten", "alpha beta gamma delta epsilon zeta eta theta iota")
     rows = [(7, one), (None, one), (None, two), (None, two), (3, "z y x w v u"), (None, ""), (None, None), (-5, "z y x w v u")]

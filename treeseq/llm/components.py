@@ -25,3 +25,14 @@ def label_components(links: DataFrame) -> DataFrame:
         if not moved.where("label <> old").limit(1).count():
             common.forget(both)
             return labels
+
+
+def merge_components(labels: DataFrame, links: DataFrame) -> DataFrame:
+    """Labels after more links: only these are followed, between the labels of what they join, so a link takes part in the rounds
+    of one call however many calls there are. labels: as label_components gives them, of every link before."""
+    end = lambda c: labels.select(F.col("node").alias(c), F.col("label").alias(f"{c}_label"))
+    told = links.join(end("a"), "a", "left").join(end("b"), "b", "left")
+    over = label_components(told.select(F.coalesce("a_label", "a").alias("a"), F.coalesce("b_label", "b").alias("b")))
+    # a node of over is a label, or new
+    old = labels.join(over.select(F.col("node").alias("label"), F.col("label").alias("lower")), "label", "left").select("node", F.coalesce("lower", "label").alias("label"))
+    return common.cut(old.unionAll(over.join(labels, "node", "left_anti").select("node", "label")))

@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
-from .components import label_components
+from .components import label_components, merge_components
 
 SCALES = (1.0, 0.87, 0.76, 0.66)
 #: Least relative corner response, half widths of suppression, border, near and far patch.
@@ -294,9 +294,9 @@ def match(images: DataFrame, side: int, zoom: int = 4, few: int = FEW) -> DataFr
     label, apart = lambda c: labels.select(F.col("node").alias("image"), F.col("label").alias(c)), F.col("label") != F.col("label2")
     known = spread(points.join(label("known"), "image", "left").withColumn("label", F.coalesce("known", "image")), "label")
     rare = known.join(common_words, "word", "left_anti")
-    links = common.cut(links.unionAll(consensus(meetings(rare, rare, "label", condition=apart), thumbs)))
+    more = common.cut(consensus(meetings(rare, rare, "label", condition=apart), thumbs))
     common.forget(common_words)
-    labels = label_components(links)
+    labels = merge_components(labels, more)
     told = hot.join(label("label"), "image", "left").withColumn("label", F.coalesce("label", "image"))
     told = common.cut(told)
     common.forget(hot)
@@ -305,10 +305,9 @@ def match(images: DataFrame, side: int, zoom: int = 4, few: int = FEW) -> DataFr
     held = common.cut(told.join(most, "word"))
     rest = held.where("label <> most")
     met = meetings(rest, held, "label", condition=apart).unionAll(meetings(held.where("label = most"), rest, "label", condition=apart))
-    more = consensus(met, thumbs)
-    every = common.cut(links.unionAll(more))
-    labels = label_components(every)
-    common.forget(told, held, links, every)
+    last = common.cut(consensus(met, thumbs))
+    labels = merge_components(labels, last)
+    common.forget(told, held, links, more, last)
     named = rows.join(first.select("fp", "rep"), "fp").select("image_id", "rep")
     named = named.join(thumbs.select(F.col("image").alias("rep"), "n_points"), "rep", "left").join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left")
     named = named.select("image_id", F.coalesce("n_points", F.lit(0)).cast("long").alias("n_points"), F.coalesce("label", "rep").alias("component_id"))
