@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 from test_construct import no_broadcast, shuffled_rows  # noqa: F401
 
 import __spark_entry__ as entry
+from treeseq.operators import rangejoin
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
@@ -45,3 +46,13 @@ def test_tests_by_node_are_those_by_iteration(spark, sf, test):
     text = f"for $n in doc('m')/regions/region/nation where $n/{test} return string($n/name)"
     by_node, by_iteration = (sorted(r.val for r in run(spark, text, live, o)[0].collect()) for o in (Options(), Options(share=False)))
     assert by_node == by_iteration
+
+
+def test_many_made_nodes_are_not_broadcast(spark, sf, monkeypatch):
+    """Ranks as differences take next to no room on disk, by which Spark would choose."""
+    monkeypatch.setattr(rangejoin, "BROADCAST_ROWS", 1_000)
+    made = entry.queries()["elem_empty"](spark, sf)
+    plan = made._jdf.queryExecution().executedPlan().toString()
+    joins = [line for line in plan.splitlines() if "Join [frag#" in line or "Join [c_pre#" in line]
+    assert len(joins) == 2 and all("SortMergeJoin" in line for line in joins), joins
+    assert {r.xml for r in made.collect()} == {"<a/>"}
