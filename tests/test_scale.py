@@ -56,3 +56,16 @@ def test_many_made_nodes_are_not_broadcast(spark, sf, monkeypatch):
     joins = [line for line in plan.splitlines() if "Join [frag#" in line or "Join [c_pre#" in line]
     assert len(joins) == 2 and all("SortMergeJoin" in line for line in joins), joins
     assert {r.xml for r in made.collect()} == {"<a/>"}
+
+
+def test_three_loops_keep_their_order(spark, sf):
+    """Each line at its place: customers by region, nation and key, then orders, then lines; ordered by no one-task window."""
+    db = duckdb.connect()
+    for t in TABLES:
+        db.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    got = entry.queries()["lift_depth3"](spark, sf)
+    assert "Window [row_number()" not in got._jdf.queryExecution().executedPlan().toString()
+    rows = sorted((r.pos, r.val) for r in got.collect())
+    by_rows = db.execute("SELECT c_custkey, o_orderkey, CAST(CAST(l_quantity AS DECIMAL(18,2)) AS VARCHAR) FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey ORDER BY n_regionkey, n_nationkey, c_custkey, o_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice")
+    assert [v.split(":")[:2] for _, v in rows] == [[str(c), str(o)] for c, o, _ in by_rows.fetchall()]
+    assert rows == sorted(db.execute(entry.oracle_sql()["lift_depth3"]).fetchall()) and [p for p, _ in rows] == list(range(1, len(rows) + 1))
